@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from pathlake.llm import bpe, fingerprints, warc
 from pathlake.llm.common import LOWER, UPPER, ascii_lower, read
 from pathlake.llm.exact_dedup import exact_duplicates
 from pathlake.llm.line_dedup import drop_frequent_lines
@@ -12,6 +13,20 @@ from pathlake.llm.line_dedup import drop_frequent_lines
 SQL_LOWER = f"translate(coalesce(text, ''), '{UPPER}', '{LOWER}')"
 
 
+def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(read(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+OP1_SQL = """
+with p as (select page_id, coalesce(html, '') as body from pages),
+g as (select body, max(page_id) as keep from p where strlen(body) >= 1000 group by body)
+select page_id, strlen(body) as payload_bytes, sha1(body) as payload_digest,
+  case when keep is not null and page_id is distinct from keep then 'revisit' else 'response' end as record_type,
+  case when page_id is distinct from keep then keep end as refers_to
+from p left join g using (body)
+"""
+
+
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     body = ascii_lower(F.coalesce("text", F.lit("")))
     return exact_duplicates(read(spark, sf_dir, "documents"), carry=[F.sha2(body, 256).alias("text_sha256")])
@@ -41,5 +56,22 @@ select doc_id, count(*) as n_lines, count(f.key) as n_dropped,
 from k left join f using (key) group by doc_id
 """
 
-QUERIES = {"op2_exact_dedup": op2_exact_dedup, "op4_line_dedup": op4_line_dedup}
-ORACLES = {"op2_exact_dedup": OP2_SQL, "op4_line_dedup": OP4_SQL}
+def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.compare_with_edits(read(spark, sf_dir, "documents"))
+
+
+def op7_bpe(spark: SparkSession, sf_dir: str, docs: DataFrame | None = None) -> DataFrame:
+    from pathlake import _tokenizer_assets
+
+    docs = (read(spark, sf_dir, "documents") if docs is None else docs).select("doc_id", "text")
+    out = bpe.encode(docs, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN, round_trip=True)
+    return out.select(
+        "doc_id",
+        F.size("ids").cast("long").alias("n_tokens"),
+        F.sha2(F.concat_ws(",", F.col("ids").cast("array<string>")), 256).alias("ids_sha256"),
+        F.sha2("decoded", 256).alias("decoded_sha256"),
+    )
+
+
+QUERIES = {"op1_warc": op1_warc, "op5_fingerprints": op5_fingerprints, "op7_bpe": op7_bpe, "op2_exact_dedup": op2_exact_dedup, "op4_line_dedup": op4_line_dedup}
+ORACLES = {"op1_warc": OP1_SQL, "op2_exact_dedup": OP2_SQL, "op4_line_dedup": OP4_SQL}
