@@ -81,6 +81,7 @@ def exact_duplicates(
         .where("_size > 1")
         .select(F.col("_full").alias("_key"), F.col("_len").alias("_glen"), "_keep", "_size")
     )
+    groups = materialise(groups, "exact-groups")  # else the join would take over the grouping's deal, which can't be split for a hot group
     # a row without a full hash gets a key of its own, so unmatched rows don't meet in one task
     keyed = rows.withColumn("_key", F.coalesce("_full", F.encode(F.concat_ws(":", F.lit("alone"), F.xxhash64("_id", "_len").cast("string")), "UTF-8")))
     out = keyed.join(groups, (keyed["_key"] == groups["_key"]) & (keyed["_len"] == groups["_glen"]), "left")
