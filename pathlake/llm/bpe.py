@@ -16,6 +16,7 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
@@ -266,7 +267,7 @@ def tokenizer(path: str, pattern: str) -> Tokenizer:
 def _chunks(batch: pa.RecordBatch, column: int) -> Iterator[pa.RecordBatch]:
     """Slices of a batch of about CHUNK_CHARS bytes of text, one row at least."""
     start, held = 0, 0
-    for i, n in enumerate(pa.compute.binary_length(batch.column(column)).to_pylist()):
+    for i, n in enumerate(pc.binary_length(batch.column(column)).to_pylist()):
         if i > start and held + (n or 0) > CHUNK_CHARS:
             yield batch.slice(start, i - start)
             start, held = i, 0
