@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathlake.llm import bpe, fingerprints, warc
+from pathlake.llm import bpe, fingerprints, licenses, mixing, secrets, toxicity, warc
 from pathlake.llm.common import LOWER, UPPER, ascii_lower, read
 from pathlake.llm.exact_dedup import exact_duplicates
 from pathlake.llm.line_dedup import drop_frequent_lines
@@ -40,6 +40,10 @@ from n join g using (body)
 """
 
 
+def op3_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan_secrets(read(spark, sf_dir, "documents"))
+
+
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = drop_frequent_lines(read(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
@@ -60,6 +64,12 @@ def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.compare_with_edits(read(spark, sf_dir, "documents"))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read(spark, sf_dir, "documents")
+    out = toxicity.score(docs.select("doc_id", "text"), toxicity.train(docs, read(spark, sf_dir, "labels")))
+    return out.select("doc_id", toxicity.held_out().alias("held_out"), "score", "predicted")
+
+
 def op7_bpe(spark: SparkSession, sf_dir: str, docs: DataFrame | None = None) -> DataFrame:
     from pathlake import _tokenizer_assets
 
@@ -73,5 +83,23 @@ def op7_bpe(spark: SparkSession, sf_dir: str, docs: DataFrame | None = None) ->
     )
 
 
-QUERIES = {"op1_warc": op1_warc, "op5_fingerprints": op5_fingerprints, "op7_bpe": op7_bpe, "op2_exact_dedup": op2_exact_dedup, "op4_line_dedup": op4_line_dedup}
+def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.copies(read(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan_licenses(read(spark, sf_dir, "documents"))
+
+
+QUERIES = {
+    "op1_warc": op1_warc,
+    "op2_exact_dedup": op2_exact_dedup,
+    "op3_secrets": op3_secrets,
+    "op4_line_dedup": op4_line_dedup,
+    "op5_fingerprints": op5_fingerprints,
+    "op6_toxicity": op6_toxicity,
+    "op7_bpe": op7_bpe,
+    "op8_mixing": op8_mixing,
+    "op10_licenses": op10_licenses,
+}
 ORACLES = {"op1_warc": OP1_SQL, "op2_exact_dedup": OP2_SQL, "op4_line_dedup": OP4_SQL}
