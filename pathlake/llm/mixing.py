@@ -1,17 +1,18 @@
 """Mixing sources to target weights by pivotal dependent rounding.
 
 Every document of a source wants the same fractional number of copies, target / source size. Its whole
-part is taken; what is left over is rounded in pairs: mass moves at random from one document of the
-pair to the other, weighted by their sizes so that the expected words of the pair never change, until
-one of the two is integral. The other meets the next document. Each bucket of a source leaves one
-residual; residuals are combined level by level in a reduction tree, and only the last of a source,
-a small document, is rounded alone. So a source's words miss its target by less than one small document.
+part is taken; what is left over is rounded in pairs: mass moves at random between a document and the
+smaller ones of its bucket, weighted by size so that the expected words never change, until one side
+is integral. Each bucket leaves at most one residual; residuals are combined level by level in a
+distributed reduction tree, and only the last of a source, as a rule a small document, is rounded
+alone, to the nearer number. So a source's words miss its target by at most half that document.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 from functools import reduce
+from itertools import groupby
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -68,13 +69,41 @@ def source_targets(sizes: DataFrame, weights: Sequence[float] = (1, 2, 3), max_c
     return rows.withColumn("target", F.least("_cap", F.lit(level) * F.col("_weight"))).drop("_cap", "_weight")
 
 
-def _transfer(a: tuple, b: tuple, u: float) -> tuple[tuple, tuple]:
-    """One pivotal step between two (size, p, ...) items; size-weighted mass is kept and one p becomes 0 or 1."""
-    up, down = min(a[0] * (1 - a[1]), b[0] * b[1]), min(a[0] * a[1], b[0] * (1 - b[1]))
-    move = up if u * (up + down) < down else -down
-    p, q = a[1] + move / a[0], b[1] - move / b[0]
+def round_bucket(items: list[tuple[int, float, float]]) -> list[float]:
+    """Pivotal rounding of (size, p, u) items sorted by falling size; at most one p of the result is fractional
+    unless the smaller documents of the bucket together cannot settle a large one.
+
+    Each document in turn is paired with the next smaller one, or with as many of them as it takes to
+    settle it whichever way the mass goes. Mass is weighted by size, so the expected words stay as they
+    are; several partners share a transfer in proportion. Large documents are settled first and only
+    touch their neighbours, so what stays fractional in the end is small.
+    """
+    ps = [p for _, p, _ in items]
     snap = lambda x: 0.0 if x < TINY else 1.0 if x > 1 - TINY else x
-    return (a[0], snap(p), *a[2:]), (b[0], snap(q), *b[2:])
+    for k, (size, _, u) in enumerate(items):
+        p = ps[k]
+        if not 0 < p < 1:
+            continue
+        partners, mass, room = [], 0.0, 0.0
+        for j in range(k + 1, len(items)):
+            if mass >= size * (1 - p) and room >= size * p:
+                break
+            if 0 < ps[j] < 1:
+                partners.append(j)
+                mass += items[j][0] * ps[j]
+                room += items[j][0] * (1 - ps[j])
+        if not partners:
+            continue
+        up, down = min(size * (1 - p), mass), min(size * p, room)
+        if u * (up + down) < down:
+            ps[k] = snap(p + up / size)
+            for j in partners:
+                ps[j] = snap(ps[j] * (1 - up / mass))
+        else:
+            ps[k] = snap(p - down / size)
+            for j in partners:
+                ps[j] = snap(1 - (1 - ps[j]) * (1 - down / room))
+    return ps
 
 
 COLUMNS = "source string, bucket long, doc_id long, size long, whole long, p double, u double"
@@ -82,38 +111,15 @@ NAMES = [x.split()[0] for x in COLUMNS.split(", ")]
 
 
 def _reduce_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Streams rows sorted by source and bucket; each group gives integral rows and at most one residual (p between 0 and 1)."""
-
-    def batch(rows: list[tuple]) -> pa.RecordBatch:
-        kinds = [pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
-        return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kind) for k, kind in enumerate(kinds)], names=NAMES)
-
-    group, held, out = None, None, []
-    flat = lambda x: (x[2], x[3], x[4], x[0], x[5], x[1], x[6])
-    for b in batches:
-        for source, bucket, doc_id, size, whole, p, u in zip(*(c.to_pylist() for c in b.columns), strict=True):
-            if (source, bucket) != group:
-                if held is not None:
-                    out.append(flat(held))
-                group, held = (source, bucket), None
-            item = (size, p, source, bucket, doc_id, whole, u)
-            if held is not None:
-                held, item = _transfer(held, item, u)
-                if 0 < held[1] < 1:
-                    held, item = item, held
-                out.append(flat(held))
-                held = None
-            if 0 < item[1] < 1:
-                held = item
-            else:
-                out.append(flat(item))
-            if len(out) >= 10_000:
-                yield batch(out)
-                out = []
-    if held is not None:
-        out.append(flat(held))
-    if out:
-        yield batch(out)
+    """Rounds each bucket of rows sorted by source, bucket and falling size; a bucket has about BUCKET_ROWS rows."""
+    kinds = [pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
+    rows = (row for b in batches for row in zip(*(c.to_pylist() for c in b.columns), strict=True))
+    for _, group in groupby(rows, key=lambda r: r[:2]):
+        own = list(group)
+        rounded = round_bucket([(r[3], r[5], r[6]) for r in own])
+        columns = [list(c) for c in zip(*own, strict=True)]
+        columns[5] = rounded
+        yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(columns, kinds, strict=True)], names=NAMES)
 
 
 def copies(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), max_copies: int = 3, seed: int = 42) -> DataFrame:
@@ -138,7 +144,6 @@ def copies(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), max_copies: in
     })
 
     def level(df: DataFrame, depth: int) -> DataFrame:
-        # sizes fall within a bucket, so pairs are alike in size and the residual is a small document
         own = df.withColumn("u", F.pmod(random(f"step {depth}"), F.lit(1 << 52)) / float(1 << 52)).select(*NAMES)
         dealt = own.repartition("source", "bucket")
         ordered = dealt.sortWithinPartitions("source", "bucket", F.desc("size"), "u", "doc_id")
@@ -146,14 +151,14 @@ def copies(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), max_copies: in
 
     largest = targets.agg(F.max("n_docs")).first()[0] or 0
     buckets = -(-largest // BUCKET_ROWS)
-    open_row, done = (F.col("p") > 0) & (F.col("p") < 1), []
+    open_row, done = (F.col("p") > 0) & (F.col("p") < 1) & (F.col("size") > 0), []
     current, depth = level(rows, 0), 0
     while buckets > 1:
         done.append(current.where(~open_row))
         depth += 1
         current = level(current.where(open_row).withColumn("bucket", F.floor(F.col("bucket") / FAN_IN)), depth)
         buckets = -(-buckets // FAN_IN)
-    last = current.withColumn("p", F.when(open_row, F.when(F.col("u") < F.col("p"), 1.0).otherwise(0.0)).otherwise(F.col("p")))
+    last = current.withColumn("p", F.when(open_row, F.when(F.col("p") >= 0.5, 1.0).otherwise(0.0)).otherwise(F.col("p")))
     rounded = reduce(DataFrame.unionByName, done, last).withColumn("copies", F.col("whole") + F.col("p").cast("long"))
     small = targets.select("source", "source_size", "target")
     out = rounded.join(F.broadcast(small) if few else small, rounded["source"].eqNullSafe(small["source"]), "left").drop(small["source"])
