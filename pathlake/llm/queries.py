@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathlake.llm import bpe, fingerprints, licenses, mixing, secrets, toxicity, warc
+from pathlake.llm import bpe, fingerprints, jaccard_join, licenses, mixing, secrets, toxicity, warc
 from pathlake.llm.common import LOWER, UPPER, ascii_lower, read
 from pathlake.llm.exact_dedup import exact_duplicates
 from pathlake.llm.line_dedup import drop_frequent_lines
@@ -87,6 +87,10 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.copies(read(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.near_duplicates(read(spark, sf_dir, "documents"))
+
+
 def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan_licenses(read(spark, sf_dir, "documents"))
 
@@ -100,6 +104,7 @@ QUERIES = {
     "op6_toxicity": op6_toxicity,
     "op7_bpe": op7_bpe,
     "op8_mixing": op8_mixing,
+    "op9_jaccard_join": op9_jaccard_join,
     "op10_licenses": op10_licenses,
 }
 ORACLES = {"op1_warc": OP1_SQL, "op2_exact_dedup": OP2_SQL, "op4_line_dedup": OP4_SQL}
