@@ -105,19 +105,25 @@ def sketch(values: np.ndarray, k: int = SKETCH) -> np.ndarray:
     return np.unique(values)[:k]
 
 
+def packed(values: np.ndarray) -> bytes:
+    return sketch(values).astype(">u4").tobytes()
+
+
 def fingerprint(values: np.ndarray) -> str:
-    return sketch(values).astype(">u4").tobytes().hex()
+    return packed(values).hex()
 
 
-def likeness(a: str, b: str, k: int = SKETCH) -> float:
+def likeness(a: str | bytes, b: str | bytes, k: int = SKETCH) -> float:
     """Estimated resemblance of two texts from their fingerprints: 1 for equal ones, two empty ones included."""
     if a == b:
         return 1.0
-    x, y = (np.frombuffer(bytes.fromhex(s), ">u4") for s in (a, b))
+    x, y = (np.frombuffer(bytes.fromhex(s) if isinstance(s, str) else s, ">u4") for s in (a, b))
     if not len(x) or not len(y):
         return 0.0
-    both = np.union1d(x, y)[:k]
-    return float(np.isin(both, x).__and__(np.isin(both, y)).mean())
+    both = np.sort(np.concatenate([x, y]))  # what both hold stands there twice
+    twice = both[1:][both[1:] == both[:-1]]
+    smallest = both[np.concatenate([[True], both[1:] != both[:-1]])][:k]
+    return float(np.searchsorted(twice, smallest[-1], "right") / len(smallest))
 
 
 def add_fingerprints(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -135,28 +141,28 @@ class _Document:
         self.doc_id, self.text = doc_id, text
         self.points = codes(text)
         self.values = window_values(self.points)
-        self.fingerprint = fingerprint(self.values)
+        self.fingerprint = packed(self.values)
 
-    def edited(self, after: _Document) -> tuple[str, str]:
+    def edited(self, after: _Document) -> tuple[str, bytes]:
         """(edited text, its fingerprint): the second half gives way to the head of the next document."""
         n = len(self.points)
         half = n // 2
         keep, take = n - half, min(half, len(after.points))
         text = self.text[:keep] + after.text[:take]
         if keep < WINDOW or take < WINDOW:
-            return text, fingerprint(window_values(codes(text)))
+            return text, packed(window_values(codes(text)))
         seam = window_values(np.concatenate([self.points[keep - WINDOW + 1 : keep], after.points[: WINDOW - 1]]))
-        return text, fingerprint(np.concatenate([self.values[: keep - WINDOW + 1], seam, after.values[: take - WINDOW + 1]]))
+        return text, packed(np.concatenate([self.values[: keep - WINDOW + 1], seam, after.values[: take - WINDOW + 1]]))
 
     def row(self, after: _Document) -> tuple:
         text, other = self.edited(after)
-        digest = hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest()
+        digest = hashlib.sha256(text.encode("utf-8", "surrogatepass")).digest()
         return self.doc_id, len(self.points), digest, self.fingerprint, other, likeness(self.fingerprint, other), likeness(self.fingerprint, after.fingerprint)
 
 
 NAMES = ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"]
-KINDS = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()]
-SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+KINDS = [pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.float64(), pa.float64()]
+SCHEMA = "doc_id long, n_chars long, edited_sha256 binary, fingerprint binary, edited_fingerprint binary, near_edited double, near_next double"
 
 
 def _batch(rows: list[tuple]) -> list[pa.Array]:
@@ -211,4 +217,5 @@ def compare_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: str =
                 yield pa.RecordBatch.from_arrays(_batch([_Document(*row[:2]).row(_Document(*row[2:]))]), names=NAMES)
 
     seams = pairs.select("doc_id", "text", "next_id", "next_text").mapInArrow(meet, SCHEMA)
-    return staged.where("kind = 'row'").select(*NAMES).unionByName(seams)
+    out = staged.where("kind = 'row'").select(*NAMES).unionByName(seams)
+    return out.withColumns({c: F.lower(F.hex(c)) for c in ("edited_sha256", "fingerprint", "edited_fingerprint")})
