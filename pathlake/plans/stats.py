@@ -155,11 +155,9 @@ class GraphStats:
             mean = edges / max(1, self.nodes[hop[2]])
             mean = self.degrees.get((pinned, hop[0], hop[1]), mean) if pinned else mean
             share = weight[hop[2]] / total if total else 0.0
-            own = self.graph.edges[hop[0]]
             edge_share = DEFAULT_SELECTIVITY if _tests_attributes(edge.pred) else 1.0
             visits = mean * edge_share * share
             out += visits * self.selectivity(b, hop[3]) if matched else visits * (self.remote_cost * remote + 1 - remote)
-            del own
         return out
 
     def G(self, a: Pred, edge: Edge, b: Pred) -> float:
