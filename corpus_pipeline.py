@@ -16,12 +16,12 @@ from pathlake.llm.common import materialise, read
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the toxicity model accepts. The model learns from labels of the documents at hand."""
     model = toxicity.train(docs, read(spark, sf_dir, "labels"))
-    return toxicity.score(docs, model).where("predicted = 0").select(*docs.columns)
+    return docs.where(toxicity.score_of(F.col("text"), model) < toxicity.THRESHOLD)
 
 
 def drop_common_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, without the lines that ten or more of them hold."""
-    out = line_dedup.drop_frequent_lines(docs)
+    out = line_dedup.drop_frequent_lines(docs, counts=("__n_lines", "__n_dropped"))
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 

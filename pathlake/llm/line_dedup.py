@@ -88,29 +88,31 @@ def index_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return runs, staged.select("_id", "h")
 
 
-def drop_frequent_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_docs: int = 10, batches: int = 5, fanout: int = 4) -> DataFrame:
-    """All input columns, with n_lines, n_dropped and the text without lines that at least min_docs documents hold.
+def drop_frequent_lines(
+    docs: DataFrame,
+    id_col: str = "doc_id",
+    text_col: str = "text",
+    min_docs: int = 10,
+    batches: int = 5,
+    fanout: int = 4,
+    counts: tuple[str, str] = ("n_lines", "n_dropped"),
+) -> DataFrame:
+    """All input columns, with the text without lines that at least min_docs documents hold, and two counts of lines.
 
     A line's key is the line stripped of [\\x20\\x09-\\x0D] at both ends with A-Z lower-cased; a key of no
     code points is never dropped. Documents are told apart by id: repeated rows of one id count once,
     all null ids count as one document. Null text is treated as empty and comes back as empty text.
-    Columns named n_lines or n_dropped in the input are replaced. An empty table gives an empty result.
+    Input columns with the names of the counts are replaced. An empty table gives an empty result.
     """
     runs, hashes = index_lines(docs, id_col, text_col, batches, fanout)
     frequent = materialise(runs.frequent(min_docs), "frequent-lines")
     # a line in a third of all documents is a skewed join key, which the adaptive join splits
     gone = hashes.join(frequent, "h").groupBy("_id").agg(F.collect_list("h").alias("_gone"))
-    body = F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")
-    left = docs.drop("n_lines", "n_dropped")
-    joined = left.join(gone, left[id_col].eqNullSafe(gone["_id"]), "left").drop("_id")
-    kept = F.when(F.col("_gone").isNull(), F.col("_lines")).otherwise(
-        F.filter("_lines", lambda x: ~F.coalesce(F.array_contains(F.col("_gone"), line_hash(x)), F.lit(False)))
-    )
-    out = joined.withColumn("_lines", body).withColumn("_kept", kept)
-    return out.withColumns(
-        {
-            text_col: F.array_join("_kept", "\n"),
-            "n_lines": F.size("_lines").cast("long"),
-            "n_dropped": (F.size("_lines") - F.size("_kept")).cast("long"),
-        }
-    ).drop("_lines", "_kept", "_gone")
+    gone = gone.select(F.col("_id").alias("__line_id"), F.col("_gone").alias("__line_gone"))
+    left = docs.drop(*counts)
+    joined = left.join(gone, left[id_col].eqNullSafe(gone["__line_id"]), "left").drop("__line_id")
+    lines, dropped, kept = F.col("__lines"), F.col("__line_gone"), F.col("__lines_kept")
+    stay = F.when(dropped.isNull(), lines).otherwise(F.filter(lines, lambda x: ~F.coalesce(F.array_contains(dropped, line_hash(x)), F.lit(False))))
+    out = joined.withColumn("__lines", F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")).withColumn("__lines_kept", stay)
+    added = {text_col: F.array_join(kept, "\n"), counts[0]: F.size(lines).cast("long"), counts[1]: (F.size(lines) - F.size(kept)).cast("long")}
+    return out.withColumns(added).drop("__lines", "__lines_kept", "__line_gone")

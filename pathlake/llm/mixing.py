@@ -75,34 +75,30 @@ def round_bucket(items: list[tuple[int, float, float]]) -> list[float]:
 
     Each document in turn is paired with the next smaller one, or with as many of them as it takes to
     settle it whichever way the mass goes. Mass is weighted by size, so the expected words stay as they
-    are; several partners share a transfer in proportion. Large documents are settled first and only
-    touch their neighbours, so what stays fractional in the end is small.
+    are, and partners share it by size * min(p, 1 - p) both ways, so every document keeps its expected
+    p. A transfer ends when the document or a partner is integral. Large documents are settled first and
+    only touch their neighbours, so what stays fractional in the end is small.
     """
     ps = [p for _, p, _ in items]
     snap = lambda x: 0.0 if x < TINY else 1.0 if x > 1 - TINY else x
     for k, (size, _, u) in enumerate(items):
-        p = ps[k]
-        if not 0 < p < 1:
-            continue
-        partners, mass, room = [], 0.0, 0.0
-        for j in range(k + 1, len(items)):
-            if mass >= size * (1 - p) and room >= size * p:
+        while 0 < ps[k] < 1:
+            p, shares, pool = ps[k], {}, 0.0
+            for j in range(k + 1, len(items)):
+                if pool >= size * max(p, 1 - p):
+                    break
+                if 0 < ps[j] < 1:
+                    shares[j] = min(ps[j], 1 - ps[j])
+                    pool += items[j][0] * shares[j]
+            if not shares:
                 break
-            if 0 < ps[j] < 1:
-                partners.append(j)
-                mass += items[j][0] * ps[j]
-                room += items[j][0] * (1 - ps[j])
-        if not partners:
-            continue
-        up, down = min(size * (1 - p), mass), min(size * p, room)
-        if u * (up + down) < down:
-            ps[k] = snap(p + up / size)
-            for j in partners:
-                ps[j] = snap(ps[j] * (1 - up / mass))
-        else:
-            ps[k] = snap(p - down / size)
-            for j in partners:
-                ps[j] = snap(1 - (1 - ps[j]) * (1 - down / room))
+            up = min(size * (1 - p), pool * min(ps[j] / m for j, m in shares.items()))
+            down = min(size * p, pool * min((1 - ps[j]) / m for j, m in shares.items()))
+            move = up if u * (up + down) < down else -down
+            u = u * 7919 % 1.0  # the next transfer of the same document draws on other digits
+            ps[k] = snap(p + move / size)
+            for j, m in shares.items():
+                ps[j] = snap(ps[j] - m * move / pool)
     return ps
 
 
@@ -172,7 +168,7 @@ def mix(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), max_copies: int =
     """
     plan = copies(docs, weights, max_copies, seed).where("copies > 0")
     nth = lambda *order: F.row_number().over(Window.partitionBy("doc_id").orderBy(*order))
-    plan = plan.select("doc_id", "copies", nth(F.desc("size"), F.desc("copies")).alias("_nth")).withColumnRenamed("doc_id", "_id")
-    rows = docs.withColumn("_nth", nth(F.desc(word_count(F.col("text"))), "text"))
-    chosen = rows.join(plan, rows["doc_id"].eqNullSafe(plan["_id"]) & (rows["_nth"] == plan["_nth"])).drop("_nth", "_id")
-    return chosen.withColumn("_copy", F.explode(F.sequence(F.lit(1), "copies"))).drop("_copy", "copies")
+    plan = plan.select(F.col("doc_id").alias("__mix_id"), nth(F.desc("size"), F.desc("copies")).alias("__mix_nth"), F.sequence(F.lit(1), F.col("copies")).alias("__mix_copies"))
+    rows = docs.withColumn("__nth", nth(F.desc(word_count(F.col("text"))), "text"))
+    chosen = rows.join(plan, rows["doc_id"].eqNullSafe(plan["__mix_id"]) & (rows["__nth"] == plan["__mix_nth"]))
+    return chosen.withColumn("__copy", F.explode("__mix_copies")).drop("__copy", "__mix_copies", "__mix_id", "__mix_nth", "__nth")

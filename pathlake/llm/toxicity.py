@@ -144,19 +144,23 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     return fit([r["text"] for r in found], [int(r["toxic"]) for r in found])
 
 
-def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD, sentences: bool = False) -> DataFrame:
-    """All input columns, score, predicted and on request offending, the sentences that reach the threshold alone.
-
-    Null and empty texts score 0. Input columns of these names are replaced. The model's size is bounded
-    by MAX_FEATURES.
-    """
+def score_of(text: F.Column, model: Model) -> F.Column:
+    """A document's score; 0 for null and empty texts. The model's size is bounded by MAX_FEATURES."""
 
     @F.pandas_udf("double")
     def scores(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
             yield pd.Series([model.score(t) if t else 0.0 for t in texts], dtype="float64")
 
-    out = docs.withColumn("score", scores("text"))
+    return scores(text)
+
+
+def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD, sentences: bool = False) -> DataFrame:
+    """All input columns, score, predicted and on request offending, the sentences that reach the threshold alone.
+
+    Input columns of these names are replaced. An empty table gives an empty result.
+    """
+    out = docs.withColumn("score", score_of(F.col("text"), model))
     out = out.withColumn("predicted", F.when(F.col("score") >= threshold, 1).otherwise(0))
     if not sentences:
         return out
