@@ -13,8 +13,9 @@ A document is the set of its distinct word n-grams, each a 48-bit hash. The join
 4. Classes with identical prefix and size form a group. Groups that share a prefix token and pass the
    length and position filters are paired with one group of the token's list (a star), expanded by
    pairing the members of a group with its first, and verified.
-5. Components are formed. All pairs of a list that lie in different components and weren't verified
-   are then verified too, so no link between components is lost; pairs inside one are never needed.
+5. Components are formed. Classes outside the largest component of a list meet some members of it, in
+   two turns. All pairs of a list that still lie in different components and weren't verified are then
+   verified too, so no link between components is lost; pairs inside one are never needed.
 """
 
 from __future__ import annotations
@@ -31,10 +32,12 @@ from pathlake.llm.common import materialise
 from pathlake.llm.components import components
 
 TOKEN_BITS = 48
-PIECE_BYTES = 4_000_000  # text that a worker turns into tokens at once
+PIECE_BYTES = 4_000_000  # text of a piece, the unit that is sent and replied to
+CHUNK_BYTES = 1_000_000  # text of which a worker holds hashes of every byte at once
 COMMON = 24  # classes of one piece that make a token common
 MAX_COMMON = 100_000  # tokens that are treated as common, the most frequent first: a bounded broadcast
 BUCKET_TOKENS = 2_000_000
+HUBS = (4, 16)  # members of a list's largest component that the others meet, turn by turn
 
 SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -69,7 +72,17 @@ def shingles(texts: list[str], n_words: int = 5) -> tuple[np.ndarray, np.ndarray
     A-Z are lower-cased; words are runs of [^\\x20\\x09-\\x0D]. A text with fewer words than a shingle has
     the whole sequence as its only one; a text without words has none.
     """
-    raw = [t.encode("utf-8", "surrogatepass").lower() for t in texts]
+    raw, parts, begin, held = [t.encode("utf-8", "surrogatepass").lower() for t in texts], [], 0, 0
+    for k, r in enumerate(raw):
+        if k > begin and held + len(r) > CHUNK_BYTES:
+            parts.append((begin, _chunk_shingles(raw[begin:k], n_words)))
+            begin, held = k, 0
+        held += len(r)
+    parts.append((begin, _chunk_shingles(raw[begin:], n_words)))
+    return np.concatenate([first + owner for first, (owner, _) in parts]), np.concatenate([token for _, (_, token) in parts])
+
+
+def _chunk_shingles(raw: list[bytes], n_words: int) -> tuple[np.ndarray, np.ndarray]:
     data = np.frombuffer(b"\n".join([*raw, b""]), np.uint8)
     starts = np.concatenate([[0], np.cumsum([len(r) + 1 for r in raw])])[:-1]
     if not len(data):
@@ -81,7 +94,7 @@ def shingles(texts: list[str], n_words: int = 5) -> tuple[np.ndarray, np.ndarray
     begin, end = edge[::2], edge[1::2]
     words = mixed((prefix[end] - prefix[begin]) * down[begin])
     doc = np.searchsorted(starts, begin, "right") - 1
-    counts = np.bincount(doc, minlength=len(texts))
+    counts = np.bincount(doc, minlength=len(raw))
     first = np.concatenate([[0], np.cumsum(counts)])
     full = np.flatnonzero(doc[n_words - 1 :] == doc[: len(doc) - n_words + 1]) if len(doc) >= n_words else np.zeros(0, np.int64)
     value = np.zeros(len(full), np.uint64)
@@ -350,17 +363,33 @@ def link_classes(sets: DataFrame, percent: int) -> DataFrame:
     tested = materialise(star.unionByName(inside).distinct(), "pairs")
     links = materialise(verify(tested, sets, percent), "links")
 
-    # what is left: pairs of a token's list in different components, one of them outside the list's largest component
+    # lists whose classes lie in different components: those outside a list's largest component meet
+    # a few members of it, drawn anew each time; most of a large group of near copies is joined so
+    for turn, n_hubs in enumerate(HUBS):
+        apart = _apart(entries, links)
+        drawn = apart.where("label = main").withColumn("draw", F.xxhash64(F.lit(turn), "class"))
+        drawn = drawn.groupBy("token", F.pmod(F.shiftrightunsigned("draw", 7), F.lit(n_hubs)).alias("slot")).agg(F.min(F.struct("draw", "class", "n", "pos")).alias("hub")).select("token", "hub.*")
+        met = apart.where("label <> main").alias("x").join(drawn.alias("h"), "token").where(_may_link("x", "h", percent))
+        fresh = materialise(met.select(*ordered(F.col("x.class"), F.col("h.class"))).distinct().join(tested, ["a", "b"], "left_anti"), "pairs")
+        tested = tested.unionByName(fresh)
+        links = links.unionByName(materialise(verify(fresh, sets, percent), "links"))
+
+    # what is left is tested in full: all pairs of a list in different components, one of them outside the largest
+    apart = _apart(entries, links)
+    few, all_of = apart.where("label <> main").alias("x"), apart.alias("y")
+    other = (F.col("x.label") != F.col("y.label")) & ((F.col("y.label") == F.col("y.main")) | (F.col("x.class") < F.col("y.class")))
+    rest = few.join(all_of, (F.col("x.token") == F.col("y.token")) & other & _may_link("x", "y", percent))
+    rest = rest.select(*ordered(F.col("x.class"), F.col("y.class"))).distinct().join(tested, ["a", "b"], "left_anti")
+    return links.unionByName(materialise(verify(materialise(rest, "rest"), sets, percent), "links"))
+
+
+def _apart(entries: DataFrame, links: DataFrame) -> DataFrame:
+    """The entries of lists that hold several components, with their label and the list's main one; stored."""
     labels = components(links).select(F.col("node").alias("class"), "label")
     marked = materialise(entries.join(labels, "class", "left").withColumn("label", F.coalesce("label", "class")).drop("band"), "marked")
     counts = marked.groupBy("token", "label").agg(F.count(F.lit(1)).alias("c"))
-    split = materialise(counts.groupBy("token").agg(F.max_by("label", F.struct("c", "label")).alias("main"), F.count(F.lit(1)).alias("k")).where("k > 1").select("token", "main"), "split")
-    open_entries = materialise(marked.join(split, "token"), "open")
-    few, all_of = open_entries.where("label <> main").alias("x"), open_entries.alias("y")
-    apart = (F.col("x.label") != F.col("y.label")) & ((F.col("y.label") == F.col("y.main")) | (F.col("x.class") < F.col("y.class")))
-    rest = few.join(all_of, (F.col("x.token") == F.col("y.token")) & apart & _may_link("x", "y", percent))
-    rest = rest.select(*ordered(F.col("x.class"), F.col("y.class"))).distinct().join(tested, ["a", "b"], "left_anti")
-    return links.unionByName(materialise(verify(materialise(rest, "rest"), sets, percent), "links"))
+    split = counts.groupBy("token").agg(F.max_by("label", F.struct("c", "label")).alias("main"), F.count(F.lit(1)).alias("k")).where("k > 1").select("token", "main")
+    return materialise(marked.join(materialise(split, "split"), "token"), "apart")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n_words: int = 5, percent: int = 75) -> DataFrame:
