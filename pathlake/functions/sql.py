@@ -1,7 +1,5 @@
 """What SQL users get: plans as a table function, path functions, and an error measure as an aggregate."""
 
-from __future__ import annotations
-
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
@@ -31,7 +29,6 @@ class ExplainQuery:
                     yield n, k, type(path.links[k - 1]).__name__.lower(), str(path.links[k - 1])
 
 
-@pandas_udf("double")
 def mean_q_error(estimate: pd.Series, actual: pd.Series) -> float:
     a, b = estimate.clip(lower=1.0), actual.clip(lower=1.0)
     return float(pd.concat([a / b, b / a], axis=1).max(axis=1).mean())
@@ -46,4 +43,4 @@ def mean_q_error_native(estimate: str, actual: str):
 def register(spark: SparkSession) -> None:
     spark.udtf.register("expand_path", ExpandPath)
     spark.udtf.register("explain_query", ExplainQuery)
-    spark.udf.register("mean_q_error", mean_q_error)
+    spark.udf.register("mean_q_error", pandas_udf(mean_q_error, "double"))

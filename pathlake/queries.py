@@ -38,8 +38,15 @@ def query(name: str, sql: str | None = None) -> Callable[[Build], Build]:
     return put
 
 
+_engines: dict[tuple[str, str], Engine] = {}
+
+
 def engine(spark: SparkSession, sf_dir: str) -> Engine:
-    return Engine(core_graph(spark, sf_dir))
+    """One engine for each application and folder, so that statistics are collected once."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _engines:
+        _engines[key] = Engine(core_graph(spark, sf_dir))
+    return _engines[key]
 
 
 # workloads, each planned and in fixed orders
