@@ -31,14 +31,11 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
         return materialise(out.where("u <> v").distinct(), "star")
 
     current = materialise(edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u <> v").distinct(), "edges")
-    state = None
     for _ in range(max_rounds):
         current = star(star(current, small=False), small=True)
-        # done when every node points at one root that points nowhere: the edges no longer change
-        now = current.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if tuple(now) == state:
-            return current.select(F.col("u").alias("node"), F.col("v").alias("label")).unionByName(
-                current.select(F.col("v").alias("node"), F.col("v").alias("label")).distinct()
-            )
-        state = tuple(now)
+        # done when no node is both pointed at and pointing
+        roots = current.select(F.col("v").alias("u")).distinct()
+        if current.join(roots, "u", "left_semi").isEmpty() and current.groupBy("u").count().where("count > 1").isEmpty():
+            pairs = current.select(F.col("u").alias("node"), F.col("v").alias("label"))
+            return pairs.unionByName(current.select(F.col("v").alias("node"), F.col("v").alias("label")).distinct())
     raise RuntimeError(f"components not settled after {max_rounds} rounds")

@@ -13,8 +13,7 @@ A document is the set of its distinct word n-grams, each a 48-bit hash. The join
 4. Classes with identical prefix and size form a group. Groups that share a prefix token and pass the
    length and position filters are paired with one group of the token's list (a star), expanded by
    pairing the members of a group with its first, and verified.
-5. Components are formed. Classes outside the largest component of a list meet some members of it, in
-   two turns. All pairs of a list that still lie in different components and weren't verified are then
+5. Components are formed. Classes outside the largest component of a list meet some members of it. All pairs of a list that still lie in different components and weren't verified are then
    verified too, so no link between components is lost; pairs inside one are never needed.
 """
 
@@ -37,7 +36,7 @@ CHUNK_BYTES = 1_000_000  # text of which a worker holds hashes of every byte at
 COMMON = 24  # classes of one piece that make a token common
 MAX_COMMON = 100_000  # tokens that are treated as common, the most frequent first: a bounded broadcast
 BUCKET_TOKENS = 2_000_000
-HUBS = (4, 16)  # members of a list's largest component that the others meet, turn by turn
+HUBS = (8,)  # members of a list's largest component that the others meet, turn by turn
 
 SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
