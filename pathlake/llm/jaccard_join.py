@@ -319,7 +319,9 @@ def candidate_sets(docs: DataFrame, n_tokens: int, id_col: str, text_col: str, n
     sent = docs.select(F.col(id_col).cast("long"), text_col).mapInArrow(_send(common, buckets, n_words), ROWS)
     replies = sent.groupBy("part").applyInArrow(_reply, ROWS)
     sets = replies.groupBy("piece").applyInArrow(_gather(common, percent), SETS)
-    return materialise(sets.dropDuplicates(["class"]), "sets")
+    # only the first piece of a class gets its replies; other pieces with copies may send a row that lacks rare shared tokens
+    whole = sets.groupBy("class").agg(F.min_by(F.struct("n", "skipped", "prefix", "tokens"), "skipped").alias("own"))
+    return materialise(whole.select("class", "own.*"), "sets")
 
 
 def _similar(overlap: Column, n1: Column, n2: Column, percent: int) -> Column:

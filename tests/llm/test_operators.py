@@ -260,6 +260,24 @@ def test_jaccard_join(spark, seed, monkeypatch):
     assert got == brute_groups(texts)
 
 
+def test_jaccard_join_copies_in_several_pieces(spark):
+    """Two classes share common tokens and a few rare ones, and have exact copies in many partitions."""
+    hot, shared = [f"hot{k}" for k in range(84)], [f"shared{k}" for k in range(10)]
+    c, d = (" ".join(hot + shared + [f"{own}{k}" for k in range(10)]) for own in "cd")
+    fillers = [" ".join(hot + [f"filler{i}x{k}" for k in range(300)]) for i in range(jaccard_join.COMMON + 1)]
+    copies = spark.sparkContext.parallelize([(100 + k, t) for k, t in enumerate([c, d] * 12)], 24)
+    docs = spark.createDataFrame(list(enumerate(fillers)), "doc_id long, text string").coalesce(1).unionByName(spark.createDataFrame(copies, "doc_id long, text string"))
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # else one task reads the pieces in their order
+    try:
+        sets = jaccard_join.candidate_sets(docs, 10_000, "doc_id", "text", 5, 75)
+        pair = sets.where("n = 100")
+        assert [(r["skipped"], len(r["tokens"]), len(r["prefix"])) for r in pair.collect()] == [(10, 90, 16)] * 2
+        pair = pair.selectExpr("min(class) as a", "max(class) as b")
+        assert jaccard_join.verify(pair, sets, 75).count() == 1
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+
+
 def test_jaccard_join_odd_rows(spark, odd):
     got = jaccard_join.near_duplicates(odd)
     assert got.count() == odd.count()
