@@ -1,6 +1,6 @@
 """Secret scans: candidates by pattern, false positives removed by a random forest.
 
-Candidates are long runs of key characters that hold a digit. A forest over their length, character
+Candidates are runs of nine or more key characters, and of four or more right after a '='. A forest over their length, character
 transitions, dictionary coverage, path and neighbouring words is trained from labelled findings and
 compiled to one SQL expression, so scoring runs inside generated code without Python.
 """
@@ -15,7 +15,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 # fixed values: what a candidate looks like, words beside secrets and beside harmless look-alikes
-CANDIDATE = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{16,512}(?![A-Za-z0-9+/_=-])"
+KEY = "[A-Za-z0-9+/_-]"
+CANDIDATE = rf"(?<!{KEY})(?:{KEY}{{9,}}+|(?<==[\"']?){KEY}{{4,}}+)=*+"
 SECRET_WORDS = r"(?i)(token|secret|passw|api.?key|access.?key|auth|bearer|credential|private)"
 HARMLESS_WORDS = r"(?i)(sha|md5|hash|digest|checksum|commit|uuid|guid|example|dummy|sample|placeholder|http|version|id=)"
 HARMLESS_PATHS = r"(?i)(test|example|fixture|mock|sample|doc)"
@@ -27,8 +28,10 @@ MAX_TRAIN = 20_000
 def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path_col: str = "source") -> DataFrame:
     """(id, word, value, path, before, after): each candidate of each whole text with the three words before and two after it.
 
-    Words are separated by white space and numbered from 0; null and empty texts have none. The
-    length bound of the pattern is part of what counts as a candidate.
+    Words are separated by white space and numbered from 0; null and empty texts have none. Before and
+    after also hold the text of the candidate's own word up to its neighbouring candidates, these
+    included, so the name in NAME=value or {"name":"value"} counts. A candidate has no upper bound of
+    length and needs no digit; '=' belongs to it at its end only.
     """
     hit = docs.where(F.col(text_col).rlike(CANDIDATE))
     split = F.split(text_col, r"[\x20\x09-\x0D]+")
@@ -42,8 +45,17 @@ def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         F.array_join(F.slice("_words", F.greatest(at - 2, F.lit(1)), F.least(at, F.lit(3))), " ").alias("before"),
         F.array_join(F.slice("_words", at + 2, F.lit(2)), " ").alias("after"),
     )
-    value = F.explode(F.regexp_extract_all("_word", F.lit(CANDIDATE), F.lit(0)))
-    return rows.select(F.col("_id").alias(id_col), F.col("word").cast("long").alias("word"), value.alias("value"), F.coalesce("_path", F.lit("")).alias("path"), "before", "after")
+    rows = rows.withColumns({"_values": F.regexp_extract_all("_word", F.lit(CANDIDATE), F.lit(0)), "_gaps": F.split("_word", CANDIDATE, -1)})
+    rows = rows.select("*", F.posexplode("_values").alias("_k", "value"))
+    k = F.col("_k")
+    return rows.select(
+        F.col("_id").alias(id_col),
+        F.col("word").cast("long").alias("word"),
+        "value",
+        F.coalesce("_path", F.lit("")).alias("path"),
+        F.concat_ws(" ", "before", F.get("_values", k - 1), F.get("_gaps", k)).alias("before"),
+        F.concat_ws(" ", F.get("_gaps", k + 1), F.get("_values", k + 1), "after").alias("after"),
+    )
 
 
 def features(found: DataFrame) -> DataFrame:
@@ -68,10 +80,10 @@ def features(found: DataFrame) -> DataFrame:
 
 
 def labelled_findings(spark: SparkSession, n: int = 2_000) -> DataFrame:
-    """Findings with known labels, made by rule: keys beside secret words against digests, ids, identifiers and prose."""
+    """Findings with known labels, made by rule: keys beside secret words or names against digests, ids, identifiers and prose."""
     h = lambda tag: F.sha2(F.concat_ws(":", F.lit(tag), F.col("id").cast("string")), 256)
     pick = lambda *options: F.element_at(F.array(*[F.lit(x) for x in options]), (F.pmod(F.xxhash64(F.lit(options[0]), "id"), F.lit(len(options))) + 1).cast("int"))
-    kind = F.pmod(F.col("id"), F.lit(6))
+    kind = F.pmod(F.col("id"), F.lit(12))
     size = (F.pmod(F.xxhash64(F.lit("size"), "id"), F.lit(25)) + 16).cast("int")
     random_key = F.translate(F.base64(F.unhex(h("key"))), "=", "")
     prose = F.concat(pick("thetion", "version", "erandthe", "release", "onthement"), pick("entioner", "imagefile", "andthest", "pagesin", "useritem"), F.pmod("id", F.lit(99)).cast("string"))
@@ -81,11 +93,24 @@ def labelled_findings(spark: SparkSession, n: int = 2_000) -> DataFrame:
         .when(kind == 2, F.upper(F.substring(h("hex"), F.lit(1), F.lit(40))))
         .when(kind == 3, F.substring(h("digest"), F.lit(1), F.lit(40)))
         .when(kind == 4, prose)
+        .when(kind == 6, F.substring(random_key, F.lit(1), size))
+        .when(kind == 7, F.repeat(random_key, (F.pmod("id", F.lit(60)) + 2).cast("int")))  # a whole key or certificate on one line
+        .when(kind == 8, F.translate(F.substring(random_key, F.lit(1), size), "0123456789+/", "QwErTyUiOpAs"))
+        .when(kind == 9, F.substring(random_key, F.lit(1), (F.pmod("id", F.lit(8)) + 8).cast("int")))
+        .when(kind == 10, F.substring(h("digest"), F.lit(1), F.lit(40)))
+        .when(kind == 11, pick("repository", "information", "management", "1200", "header", "undefined", "20240101", "access_token=", "understanding", "/usr/local/share", "well-known", "conversation", "true", "application/json"))
         .otherwise(F.concat(F.lit("2024-01-"), F.lpad(F.pmod("id", F.lit(28)).cast("string"), 2, "0"), F.lit("-item-"), F.col("id").cast("string"), F.lit("000000")))
     )
-    before = F.when(kind <= 2, pick("the token =", "api_key :", "secret =", "password is", "Authorization: Bearer", "access key =")).when(kind == 3, pick("commit", "sha256 digest", "checksum =", "uuid is")).otherwise(pick("as of the", "see page", "and there", "token of the"))
+    beside = pick("the token =", "api_key :", "secret =", "password is", "Authorization: Bearer", "access key =")
+    named = pick("set API_KEY=", '{"token":"', "export SECRET=", 'use password="', "access_token= ", "&auth=")
+    harmless = pick("commit", "sha256 digest", "checksum =", "uuid is")
+    harmless_name = pick("sha256=", '{"commit":"', "at ?id=", "checksum=")
+    before = F.when(kind <= 2, beside).when(kind == 3, harmless).when(kind.isin(6, 9), named)
+    before = before.when(kind.isin(7, 8), F.when(F.pmod(F.xxhash64(F.lit("form"), "id"), F.lit(2)) == 0, beside).otherwise(named)).when(kind == 10, harmless_name)
+    before = before.when(kind == 11, pick("as of the", "token of the", "width=", 'class="', "the secret", "password=", "and there", '{"token":"')).otherwise(pick("as of the", "see page", "and there", "token of the"))
+    label = (kind <= 2) | kind.between(6, 9)
     rows = spark.range(0, n, 1, 1)
-    return rows.select(value.alias("value"), pick("src/app", "conf/prod", "src0", "lib/test").alias("path"), before.alias("before"), pick("and the", "", "of this").alias("after"), (kind <= 2).cast("double").alias("label"))
+    return rows.select(value.alias("value"), pick("src/app", "conf/prod", "src0", "lib/test").alias("path"), before.alias("before"), pick("and the", "", "of this").alias("after"), label.cast("double").alias("label"))
 
 
 def train_forest(findings: DataFrame, trees: int = 20, depth: int = 6, max_train: int = MAX_TRAIN, seed: int = 42) -> str:

@@ -81,6 +81,16 @@ def test_secrets(spark):
     assert secrets.train_forest(one_label) == "1.0D"
 
 
+def test_secrets_long_short_and_named(spark):
+    b64 = lambda n: base64.b64encode(b"".join(hashlib.sha256(b"%d" % k).digest() for k in range(n))).decode()
+    key, letters = b64(1)[:36], b64(1)[:40].translate(str.maketrans("0123456789+/", "QwErTyUiOpAs"))
+    digest = hashlib.sha1(b"y").hexdigest()
+    texts = [(1, f"private key {b64(60)} end"), (2, f"export API_KEY={key} now"), (3, f'{{"access_token":"{key}"}}'), (4, f"the secret = {letters} here"), (5, "password=a7Xk92Lq"), (6, f"sha256={digest}"), (7, "some information there"), (8, "a1" * 100_000 + "b" * 100_000)]
+    found = {(r["doc_id"], r["value"]): r["secret"] for r in secrets.scan_secrets(documents(spark, texts)).collect()}
+    assert all(found[at] for at in [(1, b64(60)), (2, key), (3, key), (4, letters), (5, "a7Xk92Lq")])
+    assert not found[6, digest] and not found[7, "information"] and not found[3, "access_token"] and (8, texts[7][1]) in found
+
+
 def test_secret_forest_on_held_out_findings(spark):
     rows = secrets.labelled_findings(spark, 3000).withColumn("part", __import__("pyspark.sql.functions", fromlist=["hash"]).expr("pmod(hash(value), 3)"))
     forest = secrets.train_forest(rows.where("part > 0").drop("part"))
