@@ -1,8 +1,8 @@
 """Line de-duplication with levelled sorted runs of line hashes.
 
 A LineRuns store holds, for each level, Parquet runs of (line hash, number of documents), sorted and
-range-dealt by hash. A new batch of documents is merge-joined with the runs (anti-join: lines never
-seen before), then its own counts become a level-0 run. When a level holds `fanout` runs they are
+dealt by hash. The full counts of a new batch of documents become a level-0 run, without a look at
+earlier runs; unseen() has the anti-join with them, which the query does without. When a level holds `fanout` runs they are
 merged into one run of the next level, so each hash is rewritten once per level.
 """
 
