@@ -49,7 +49,7 @@ STAGES = [
     ("mixing", mix_sources),
     ("byte_bpe", encode),
 ]
-ORACLE_SQL = None  # the fitted model, the join's components and the random rounding aren't SQL; tests hold run() against plain Python
+ORACLE_SQL = None  # the fitted model, the join's components and the random rounding aren't SQL; tests look at columns and counts of the stages only, run() isn't held against plain Python
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
