@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from pathlake.store import shared_dir
+from pathlake.store import base_dir
 
 SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -64,7 +64,7 @@ def next_event_stateful(stream: DataFrame) -> DataFrame:
 def run_to_table(stream: DataFrame, name: str, mode: str = "append", on_batch: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
     """Runs a stream over all that is there and returns what it wrote; the sink and its log are in the shared folder."""
     spark = stream.sparkSession
-    base = f"{shared_dir(spark)}/streams/{name}"
+    base = f"{base_dir(spark)}/streams/{name}"
     writer = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{base}/log").outputMode(mode)
     if on_batch:
         writer.foreachBatch(on_batch).start().awaitTermination()
