@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,6 +17,7 @@ from pathlake.lang.ast import Path
 from pathlake.operators.walk import node_filter
 from pathlake.plans.cost import Join, Leaf, Plan
 from pathlake.sources.graph import PropertyGraph
+from pathlake.sources.storage import store_graph
 from pathlake.store import stored
 
 
@@ -71,16 +73,22 @@ def run_program(g: PropertyGraph, path: Path, plan: Plan) -> tuple[DataFrame, in
     return left.join(right, f"n{plan.at}"), a + b
 
 
-def closure_program(g: PropertyGraph, start_id: str, etype: str, max_steps: int = 40) -> tuple[DataFrame, list[int]]:
+def reloaded(g: PropertyGraph) -> PropertyGraph:
+    """The graph loaded anew, as a runtime does that keeps nothing between queries: every table is read in full and written for the run."""
+    return store_graph(g)
+
+
+def closure_program(g: PropertyGraph, start_id: str, etype: str, max_steps: int | None = None) -> tuple[DataFrame, list[int]]:
     """Every vertex reached from one along an edge type, with its first superstep; a vertex halts once it has been reached."""
     e = g.edges[etype].df.select("src", "dst")
-    reached = stored(g.spark.createDataFrame([(start_id, 0)], "id string, superstep int"), "reached")
-    front, sent = reached, []
-    for k in range(1, max_steps + 1):
+    front = stored(g.spark.createDataFrame([(start_id, 0)], "id string, superstep int"), "reached")
+    reached, sent = [front], []
+    while max_steps is None or len(sent) < max_steps:
         messages = front.join(e, F.col("id") == F.col("src")).groupBy("dst").count()
-        fresh = stored(messages.join(reached, F.col("dst") == F.col("id"), "left_anti").select(F.col("dst").alias("id"), F.lit(k).alias("superstep")), "front")
-        sent.append(fresh.count())
+        before = reduce(DataFrame.unionByName, reached).select("id")
+        front = stored(messages.join(before, F.col("dst") == F.col("id"), "left_anti").select(F.col("dst").alias("id"), F.lit(len(sent) + 1).alias("superstep")), "front")
+        sent.append(front.count())
         if not sent[-1]:
-            return reached, sent
-        reached, front = stored(reached.unionByName(fresh), "reached"), fresh
+            return reduce(DataFrame.unionByName, reached), sent
+        reached.append(front)
     raise RuntimeError("closure program did not halt")

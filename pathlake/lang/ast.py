@@ -117,3 +117,43 @@ def reverse_path(path: Path) -> Path:
 
 def split_path(path: Path, at: int) -> tuple[Path, Path]:
     return path.span(1, at), path.span(at, path.k)
+
+
+@dataclass(frozen=True)
+class Symbol:
+    """A node or an edge test in a regular expression over the elements of a path."""
+
+    kind: str
+    what: Pred | Edge
+
+
+@dataclass(frozen=True)
+class Chain:
+    parts: tuple[Expr, ...]
+
+
+@dataclass(frozen=True)
+class Choice:
+    parts: tuple[Expr, ...]
+
+
+@dataclass(frozen=True)
+class Repeat:
+    part: Expr
+    least: int = 0
+
+
+Expr = Symbol | Chain | Choice | Repeat
+
+
+def expression(q: Query | Path) -> Expr:
+    """A query as a regular expression; groups and closures keep their place."""
+    if isinstance(q, Query):
+        return Choice(tuple(expression(p) for p in q.paths)) if len(q.paths) > 1 else expression(q.paths[0])
+    parts: list[Expr] = [Symbol("node", q.nodes[0])]
+    for link, node in zip(q.links, q.nodes[1:], strict=True):
+        if isinstance(link, Closure):  # its nodes are in the body
+            parts.append(Repeat(Chain(tuple(x for e, n in link.body for x in (Symbol("edge", e), Symbol("node", n)))), link.least))
+        else:
+            parts += [Symbol("edge", link), Symbol("node", node)]
+    return Chain(tuple(parts))

@@ -5,7 +5,8 @@
   (Order: totalprice > 100, status = 'F')                   a comma joins tests of one type
   (Order & !(Order: status = 'F') | Part)                   ! & | and parentheses inside a node or an edge
   (Customer){ -[Manages]->(Customer) }*                     right closure; + for once at least
-  { (Customer)-[Manages]-> }+ (Customer)                    left closure
+  { (Customer)-[Manages]-> }+ (Customer)                    left closure, at the start or after an edge
+  (Customer){ -[Placed]->(Order) || -[LivesIn]->(Nation) }  alternatives inside a path; it is distributed over them
   q1 || q2                                                  answers of both
 """
 
@@ -14,8 +15,9 @@ from __future__ import annotations
 import datetime
 import re
 
-from pathlake.lang.ast import ANY, IN, OUT, And, AnyType, Attr, Closure, Cmp, Edge, IdIs, Lit, Not, Or, Path, Pred, Query, TypeIs
+from pathlake.lang.ast import ANY, IN, OUT, And, AnyType, Attr, Chain, Choice, Closure, Cmp, Edge, Expr, IdIs, Lit, Not, Or, Path, Pred, Query, Repeat, Symbol, TypeIs
 
+MAX_ALTERNATIVES = 64
 TOKEN = re.compile(r"\s*(?:(?P<id>#'[^']*')|(?P<string>'(?:[^']|'')*')|(?P<number>-?\d+(?:\.\d+)?)|(?P<word>[A-Za-z_]\w*)|(?P<sign>\|\||->|<-|!=|<=|>=|[-()\[\]{}<>=!&|:,*+]))")
 
 
@@ -136,40 +138,98 @@ class _Reader:
             raise QueryError("an edge can't point both ways; write -[...]- for either")
         return Edge(inner, IN if back else OUT if ahead else ANY)
 
+    def left_block(self) -> tuple[list[tuple[Pred, Edge]], int]:
+        """What stands between { and }* or }+ of a left closure: (node, edge) pairs, and the least rounds."""
+        pairs = []
+        while self.peek() != "}":
+            node = self.node()
+            pairs.append((node, self.edge()))
+        self.take("}")
+        return pairs, 1 if self.take("*", "+") == "+" else 0
+
+    def group(self) -> list[list[tuple[Edge, Pred]]]:
+        """The alternatives between { and }: chains of (edge, node) pairs."""
+        options = []
+        while True:
+            body = []
+            while self.peek() not in ("}", "||", None):
+                edge = self.edge()
+                body.append((edge, self.node()))
+            options.append(body)
+            if not self.accept("||"):
+                self.take("}")
+                return options
+
+    @staticmethod
+    def rounds(pairs: list[tuple[Pred, Edge]], node: Pred) -> tuple[list[Pred], list[Edge | Closure]]:
+        """{ X e }+ Y as X { e X }* e Y: nodes and the links between them, the block's own nodes before the edge that leads out."""
+        first = pairs[0][0]
+        inner = [(pairs[k][1], pairs[k + 1][0]) for k in range(len(pairs) - 1)]
+        again = Closure(tuple([*inner, (pairs[-1][1], first)]), 0)
+        return [first, first, *(n for _, n in inner), node], [again, *(e for e, _ in inner), pairs[-1][1]]
+
     def path(self) -> list[Path]:
-        """Left closures are rewritten: { X e }* Y stands for Y, or X { e X }* e Y."""
-        left = None
+        """One path, or several: a left closure stands for Y, or X { e X }* e Y, and a group for each of its alternatives."""
+        found: list[tuple[list[Pred], list[Edge | Closure]]] = []
         if self.accept("{"):
-            pairs = []
-            while self.peek() != "}":
-                node = self.node()
-                pairs.append((node, self.edge()))
-            self.take("}")
-            left = (pairs, 1 if self.take("*", "+") == "+" else 0)
-        nodes, links = [self.node()], []
+            pairs, least = self.left_block()
+            node = self.node()
+            found = [self.rounds(pairs, node)] if least else [([node], []), self.rounds(pairs, node)]
+        else:
+            found = [([self.node()], [])]
         while self.peek() in ("-", "<-", "{"):
             if self.accept("{"):
-                body = []
-                while self.peek() != "}":
-                    edge = self.edge()
-                    body.append((edge, self.node()))
-                self.take("}")
-                least = 1 if self.take("*", "+") == "+" else 0
-                links.append(Closure(tuple(body), least))
-                nodes.append(body[-1][1] if least else Or((nodes[-1], body[-1][1])))
+                options = self.group()
+                sign = self.accept("*", "+")
+                if sign and len(options) > 1:
+                    raise QueryError("alternatives inside a closure give no fixed positions; ask for their endpoints with reach()")
+                if sign:
+                    body, least = options[0], 1 if sign == "+" else 0
+                    found = [([*n, body[-1][1] if least else Or((n[-1], body[-1][1]))], [*e, Closure(tuple(body), least)]) for n, e in found]
+                else:
+                    found = [([*n, *(x for _, x in body)], [*e, *(x for x, _ in body)]) for n, e in found for body in options]
+                if len(found) > MAX_ALTERNATIVES:
+                    raise QueryError(f"more than {MAX_ALTERNATIVES} alternatives")
+                continue
+            edge = self.edge()
+            if self.accept("{"):
+                pairs, least = self.left_block()
+                node = self.node()
+                more, links = self.rounds(pairs, node)
+                plain = [] if least else [([*n, node], [*e, edge]) for n, e in found]
+                found = plain + [([*n, *more], [*e, edge, *links]) for n, e in found]
             else:
-                links.append(self.edge())
-                nodes.append(self.node())
-        own = Path(tuple(nodes), tuple(links))
-        if left is None:
-            return [own]
-        pairs, least = left
-        first = pairs[0][0]
-        inner = [(pairs[k][1], pairs[k + 1][0]) for k in range(len(pairs) - 1)]
-        # one round of the block: its own nodes, then the edge that leads out
-        again = Closure(tuple([*inner, (pairs[-1][1], first)]), 0)
-        more = Path((first, first, *(n for _, n in inner), *own.nodes), (again, *(e for e, _ in inner), pairs[-1][1], *own.links))
-        return [more] if least else [own, more]
+                node = self.node()
+                found = [([*n, node], [*e, edge]) for n, e in found]
+        return [Path(tuple(n), tuple(e)) for n, e in found]
+
+
+def parse_regular(text: str) -> Expr:
+    """The same text form with groups anywhere: alternatives and closures inside closures, for reach()."""
+    reader = _Reader(text)
+
+    def chain(first: bool) -> Expr:
+        parts: list[Expr] = [Symbol("node", reader.node())] if first else []
+        while reader.peek() in ("-", "<-", "{"):
+            if reader.accept("{"):
+                options = [chain(False)]
+                while reader.accept("||"):
+                    options.append(chain(False))
+                reader.take("}")
+                own = options[0] if len(options) == 1 else Choice(tuple(options))
+                sign = reader.accept("*", "+")
+                parts.append(Repeat(own, int(sign == "+")) if sign else own)
+            else:
+                parts.append(Symbol("edge", reader.edge()))
+                parts.append(Symbol("node", reader.node()))
+        return Chain(tuple(parts))
+
+    options = [chain(True)]
+    while reader.accept("||"):
+        options.append(chain(True))
+    if reader.peek() is not None:
+        raise QueryError(f"at {reader.tokens[reader.at][2]}: nothing more expected, found {reader.peek()!r}")
+    return options[0] if len(options) == 1 else Choice(tuple(options))
 
 
 def parse(text: str) -> Query:

@@ -6,14 +6,15 @@ import json
 import math
 import time
 from collections.abc import Callable
+from functools import reduce
 from pathlib import Path as FilePath
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathlake.lang.ast import Path
+from pathlake.lang.ast import Path, Pred
 from pathlake.operators.partition import Rule
-from pathlake.operators.walk import node_filter, select_start
+from pathlake.operators.walk import access_path, node_filter, select_start
 from pathlake.plans.cost import Leaf, Plan, inputs_for, leaves
 from pathlake.plans.stats import GraphStats
 from pathlake.sources.graph import PropertyGraph
@@ -40,11 +41,19 @@ def level_frames(g: PropertyGraph, path: Path, leaf: Leaf) -> list[tuple[int, Da
 
 def visited(g: PropertyGraph, path: Path, plan: Plan, st: GraphStats) -> int:
     """Nodes a plan of a closure-free path really visits: those looked at to start and all candidates before the node test."""
-    total = 0
+    parts = []
     for leaf in leaves(plan):
-        total += int(st.T(path.nodes[leaf.start - 1]))
-        total += sum(moved.count() for _, moved, _ in level_frames(g, path, leaf))
-    return total
+        parts.append(looked_at(g, path.nodes[leaf.start - 1], st))
+        parts += [moved for _, moved, _ in level_frames(g, path, leaf)]
+    counts = [p.agg(F.count(F.lit(1)).alias("n")) for p in parts]
+    return sum(r["n"] for r in reduce(DataFrame.unionByName, counts).collect())  # one job, a number for each level
+
+
+def looked_at(g: PropertyGraph, pred: Pred, st: GraphStats) -> DataFrame:
+    """The nodes that are read to find the start nodes: by id or index the matches, else all of the types."""
+    if access_path(g, pred, st) in ("pk", "secondary"):
+        return g.select_nodes(pred)
+    return reduce(DataFrame.unionByName, [g.nodes[t].df.select("id") for t in sorted(g.node_types(pred))])
 
 
 def level_counts(g: PropertyGraph, path: Path, leaf: Leaf) -> DataFrame:
@@ -74,6 +83,23 @@ def control_messages(levels: int, parts: int, joins: int = 0) -> dict[str, int]:
     return {"select": 2 * parts, "traverse": 2 * parts * levels, "join": parts * joins}
 
 
+def control_report(g: PropertyGraph, path: Path, leaf: Leaf, rule: Rule, parts: int) -> DataFrame:
+    """(level, asked, participants, messages): select asks every partition and each replies; a level has two messages for each that holds a partial path."""
+    start = select_start(g, path.nodes[leaf.start - 1], 1).select(F.col("n1").alias("cur"))
+    at_level = [start, *(kept.select("cur") for _, _, kept in level_frames(g, path, leaf)[:-1])]
+    holding = [rows.agg(F.count_distinct(rule("cur")).alias("participants")) for rows in at_level]
+    out = [holding[0].select(F.lit(0).alias("level"), F.lit(parts).alias("asked"), "participants", F.lit(2 * parts).cast("long").alias("messages"))]
+    out += [h.select(F.lit(k).alias("level"), F.lit(0).alias("asked"), "participants", (2 * F.col("participants")).alias("messages")) for k, h in enumerate(holding, 1)]
+    return reduce(DataFrame.unionByName, out)
+
+
+def join_report(left: DataFrame, right: DataFrame) -> DataFrame:
+    """(r, s, work): rows of two path sets and the work of sorting and merging them."""
+    r, s = (x.agg(F.count(F.lit(1)).cast("double").alias(n)) for x, n in ((left, "r"), (right, "s")))
+    term = lambda n: F.when(F.col(n) > 1, F.col(n) * F.log2(n)).otherwise(0.0)
+    return r.crossJoin(s).withColumn("work", term("r") + term("s") + F.col("r") + F.col("s"))  # one row each
+
+
 def join_work(r: float, s: float) -> float:
     """Sorting and merging two path sets."""
     log = lambda n: math.log2(n) if n > 1 else 0.0
@@ -105,12 +131,12 @@ def timed(build: Callable[[], DataFrame], n: int = 3) -> float:
     return sorted(took)[n // 2]
 
 
-def time_split(event_log: str) -> dict[str, float]:
-    """Seconds of computation and of communication (shuffle reads waited for, shuffle writes) from an event log."""
+def time_split(event_log: str, begin: float = 0.0, end: float = math.inf) -> dict[str, float]:
+    """Seconds of computation and of communication (shuffle reads waited for, shuffle writes) from an event log, of tasks launched between two times."""
     compute = communicate = moved = 0.0
     for line in FilePath(event_log).read_text().splitlines():
         e = json.loads(line)
-        if e.get("Event") == "SparkListenerTaskEnd" and (m := e.get("Task Metrics")):
+        if e.get("Event") == "SparkListenerTaskEnd" and (m := e.get("Task Metrics")) and begin * 1e3 <= e["Task Info"]["Launch Time"] <= end * 1e3:
             wait = m["Shuffle Read Metrics"]["Fetch Wait Time"] / 1e3 + m["Shuffle Write Metrics"]["Shuffle Write Time"] / 1e9
             compute += m["Executor Run Time"] / 1e3 - wait
             communicate += wait

@@ -2,34 +2,56 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathlake.lang.ast import Closure, Path, Query
-from pathlake.lang.parser import parse
-from pathlake.operators.walk import closure_steps, columns_in_order, join_paths, select_start, step
+from pathlake.lang.ast import Closure, IdIs, Path, Query
+from pathlake.lang.parser import parse, parse_regular
+from pathlake.operators.reach import reach
+from pathlake.operators.walk import FEW, closure_steps, columns_in_order, join_paths, resident, select_start, step
+from pathlake.plans.automaton import compile_query
 from pathlake.plans.cost import Join, Leaf, Plan
 from pathlake.plans.optimize import optimize_closure, plan_path
-from pathlake.plans.stats import GraphStats, collect_stats
+from pathlake.operators.partition import Rule
+from pathlake.plans.stats import GraphStats, Histogram, collect_stats, degrees_for, tested_attributes
 from pathlake.sources.graph import PropertyGraph
 
 
 @dataclass
 class Engine:
-    """A graph with its statistics. mode paths lists every path, endpoints each reachable combination once."""
+    """A graph with its statistics. mode paths lists every path, endpoints each reachable combination once.
+
+    max_rounds makes a closure that is still open after so many rounds an error; without it, closures
+    end by themselves.
+    """
 
     graph: PropertyGraph
     stats: GraphStats | None = None
-    max_rounds: int = 40
-    notes: list[str] = field(default_factory=list)
+    max_rounds: int | None = None
+    rule: Rule | None = None  # of the partitioning: tells remote from local edges
+    remote_cost: float = 1.0  # of a visit over a remote edge against one over a local edge
+    detailed: bool = True  # histograms of the attributes and degrees of the ids that a query names
 
     def statistics(self) -> GraphStats:
         if self.stats is None:
-            self.stats = collect_stats(self.graph)
+            self.stats = collect_stats(self.graph, self.rule).with_remote_cost(self.remote_cost)
         return self.stats
 
+    def statistics_for(self, path: Path) -> GraphStats:
+        """The statistics, with what a query's own tests and ids need; collected once for each attribute and id."""
+        st = self.statistics()
+        if self.detailed:
+            for pred in path.nodes:
+                for kind in self.graph.node_types(pred):
+                    for name in tested_attributes(pred) & self.graph.nodes[kind].attrs - {self.graph.nodes[kind].key, "id"}:
+                        if (kind, name) not in st.histograms:
+                            table = self.graph.nodes[kind].df
+                            st.histograms[kind, name] = Histogram.build(table, name, "values" if table.schema[name].dataType.simpleString() == "string" else "height")
+            st.degrees |= degrees_for(self.graph, path, st.degrees)
+        return st
+
     def query(self, q: Query | str) -> Query:
         return parse(q) if isinstance(q, str) else q
 
@@ -38,9 +60,10 @@ class Engine:
             return Leaf(1, path.k)
         if strategy == "reverse":
             return Leaf(path.k, 1)
+        st = self.statistics_for(path)
         if path.closed:
-            return optimize_closure(path, self.statistics()).plan
-        return plan_path(path, self.statistics(), strategy)[0]
+            return optimize_closure(path, st, strategy=strategy).plan
+        return plan_path(path, st, strategy)[0]
 
     def run(self, q: Query | str, strategy: str = "dp", mode: str = "paths", edges: bool = False) -> DataFrame:
         """n1..nk of each match, h<i> for the rounds of a closure that ends at node i, and e<i> for edges on request.
@@ -58,6 +81,17 @@ class Engine:
         out = out.dropDuplicates(["path", "_edges"]) if mode == "paths" else out.groupBy("start", "end").agg(F.min("hops").alias("hops"), F.lit("").alias("path"))
         return out.select("start", "end", "hops", "path")
 
+    def classify(self, q: Query | str) -> str:
+        """closure, selective (ids or tests keep both ends few), short (up to three nodes) or report."""
+        path = self.query(q).paths[0]
+        if any(p.closed for p in self.query(q).paths):
+            return "closure"
+        st = self.statistics_for(path)
+        ends = [st.S(path.nodes[k]) for k in (0, -1)]
+        if path.k > 1 and max(ends) <= FEW:
+            return "selective"
+        return "short" if path.k <= 3 else "report"
+
     @staticmethod
     def narrow(path: Path, rows: DataFrame) -> DataFrame:
         """(start, end, hops, path, _edges) of rows in columns by position."""
@@ -92,6 +126,8 @@ class Engine:
         g, here = self.graph, plan.start
         rows, types = select_start(g, path.nodes[here - 1], here), g.node_types(path.nodes[here - 1])
         way = 1 if plan.start < plan.end else -1
+        # a walk from an id knows the ids it stands at, for as long as these are few
+        frontier = [path.nodes[here - 1].id] if isinstance(path.nodes[here - 1], IdIs) else None
         while here != plan.end:
             there = here + way
             link = path.links[min(here, there) - 1]
@@ -103,24 +139,36 @@ class Engine:
                     # walked backwards the trail ends with the entry: turn it round and put the block's last node at its end
                     turned = F.reverse(F.slice(f"p{end}", 1, F.greatest(F.size(f"p{end}") - 1, F.lit(0))))
                     rows = rows.withColumn(f"p{end}", F.when(F.col(f"h{end}") > 0, F.concat(turned, F.array(f"n{end}"))).otherwise(F.col(f"p{end}")))
+                frontier = None
             else:
-                edge = link if way > 0 else link.flipped()
-                rows, types = step(g, rows, f"n{here}", types, edge, path.nodes[there - 1], f"n{there}", f"e{max(here, there)}" if edges else None)
+                edge, target = (link if way > 0 else link.flipped()), path.nodes[there - 1]
+                rows, types = step(g, rows, f"n{here}", types, edge, target, f"n{there}", f"e{max(here, there)}" if edges else None, frontier)
+                if frontier is not None and there != plan.end:
+                    rows, frontier = (rows, [target.id]) if isinstance(target, IdIs) else resident(rows, f"n{there}")
             here = there
         return rows
 
+    def reach(self, text: str, first_match: bool = False) -> DataFrame:
+        """(n1, n2, hops): pairs of nodes that a matching path joins, by automaton; groups and closures may be nested in any way."""
+        return reach(self.graph, compile_query(parse_regular(text)), self.max_rounds, first_match)
+
     def exists(self, q: Query | str, strategy: str = "dp") -> bool:
-        """Whether anything matches: one row is asked for."""
-        return not self.run(q, strategy, mode="endpoints").limit(1).isEmpty()
+        """Whether anything matches. A closure is searched round by round and no further than the first match."""
+        q = self.query(q)
+        for path in q.paths:
+            found = reach(self.graph, compile_query(path), self.max_rounds, first_match=True) if path.closed else self.run(Query((path,)), strategy, mode="endpoints")
+            if not found.limit(1).isEmpty():
+                return True
+        return False
 
     def register(self, q: Query | str, name: str, strategy: str = "dp") -> None:
         """Makes a query's result a view for SQL."""
         self.run(q, strategy).createOrReplaceTempView(name)
 
     def explain(self, q: Query | str, strategy: str = "dp") -> str:
-        st, out = self.statistics(), []
+        out = []
         for path in self.query(q).paths:
-            plan = self.plan(path, strategy)
+            st, plan = self.statistics_for(path), self.plan(path, strategy)
             out.append(f"plan {plan}")
             out += [f"  n{i}: S={st.S(n):.1f} T={st.T(n):.1f}" for i, n in enumerate(path.nodes, 1)]
             out += [f"  n{i}->n{i + 1}: F={st.F(a, e, b):.2f} G={st.G(a, e, b):.2f} back F={st.F(b, e.flipped(), a):.2f} G={st.G(b, e.flipped(), a):.2f}" for i, (a, e, b) in enumerate(zip(path.nodes, path.links, path.nodes[1:], strict=False), 1) if not isinstance(e, Closure)]

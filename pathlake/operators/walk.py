@@ -18,6 +18,7 @@ from pathlake.sources.graph import PropertyGraph, compile_test
 from pathlake.store import stored
 
 ONE_ROW_TESTS = (IdIs,)
+FEW = 500  # partial paths that are kept as a small local table, whose ids the next scan is asked for
 
 
 class TooDeep(RuntimeError):
@@ -51,19 +52,32 @@ def node_filter(g: PropertyGraph, rows: DataFrame, column: str, pred: Pred, type
     return rows.join(matching, F.col(column) == F.col("_match"), "left_semi")
 
 
-def step(g: PropertyGraph, rows: DataFrame, column: str, from_types: set[str], edge: Edge, pred: Pred, to: str, keep_edge: str | None = None) -> tuple[DataFrame, set[str]]:
-    """One hop from the node in a column to a new column. Partial paths without a matching edge vanish in the join."""
+def step(g: PropertyGraph, rows: DataFrame, column: str, from_types: set[str], edge: Edge, pred: Pred, to: str, keep_edge: str | None = None, frontier: list[str] | None = None) -> tuple[DataFrame, set[str]]:
+    """One hop from the node in a column to a new column. Partial paths without a matching edge vanish in the join.
+
+    frontier lists the ids in the column where they are known to be few: the edge scan then reads these only.
+    """
     hops = g.hops(edge.pred, edge.direction, from_types, g.node_types(pred))
-    adjacency = g.adjacency(edge.pred, hops)
-    if isinstance(pred, IdIs):
-        adjacency = adjacency.where(F.col("to") == pred.id)
+    adjacency = g.adjacency(edge.pred, hops, frontier, [pred.id] if isinstance(pred, IdIs) else None)
     out = rows.join(adjacency, F.col(column) == F.col("frm"))
     kept = [F.col(c) for c in rows.columns] + [F.col("to").alias(to)] + ([F.col("eid").alias(keep_edge)] if keep_edge else [])
     types = {h[3] for h in hops}
     return node_filter(g, out.select(*kept), to, pred, types), types
 
 
-def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, types: set[str], block: Closure, entry: Pred, backward: bool, mode: str, max_rounds: int, hops: str | None, trail: str | None) -> tuple[DataFrame, set[str]]:
+def resident(rows: DataFrame, column: str) -> tuple[DataFrame, list[str] | None]:
+    """Rows that turn out to be few, as a small local table with the ids of a column; others stay as they are, without ids.
+
+    At most FEW + 1 rows are asked for, so what is collected and later broadcast has a checked size.
+    """
+    found = rows.limit(FEW + 1).collect()
+    if len(found) > FEW:
+        return rows, None
+    local = rows.sparkSession.createDataFrame(found, rows.schema)
+    return F.broadcast(local), sorted({r[column] for r in found if r[column] is not None})
+
+
+def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, types: set[str], block: Closure, entry: Pred, backward: bool, mode: str, max_rounds: int | None, hops: str | None, trail: str | None, partial: bool = False) -> tuple[DataFrame, set[str]]:
     """Walks a closure from the node in column here to a new column there.
 
     Forward, here is the entry and there the last node of the block. Backward, here is the last node and
@@ -99,11 +113,13 @@ def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, type
     if backward:
         state = node_filter(g, state, "_cur", last, types & g.node_types(last))
         types = types & g.node_types(last)
-    visited = None
+    visited: list[DataFrame] = []  # a table for each round, none is written again
     reached, every = types, set(types) if not least else set()
-    state = stored(state, "frontier")
-    for _ in range(max_rounds):
+    state, rounds, open_still = stored(state, "frontier"), 0, True
+    while open_still and (max_rounds is None or rounds < max_rounds):
+        rounds += 1
         moved, now = state, reached
+        moved, few = resident(moved, "_cur")
         order = range(len(body) - 1, -1, -1) if backward else range(len(body))
         open_ends = None
         for k in order:
@@ -111,9 +127,10 @@ def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, type
             position = (k - 1) % len(body) if backward else k
             if backward:
                 target = body[k - 1][1] if k else AnyType()
-                moved, now = step(g, moved, "_cur", now, edge.flipped(), target, "_next")
+                moved, now = step(g, moved, "_cur", now, edge.flipped(), target, "_next", frontier=few)
             else:
-                moved, now = step(g, moved, "_cur", now, edge, pred, "_next")
+                moved, now = step(g, moved, "_cur", now, edge, pred, "_next", frontier=few)
+            few = None
             moved = moved.drop("_cur").withColumnRenamed("_next", "_cur")
             if not endpoints:
                 fresh = ~F.array_contains(f"_seen{position}", F.col("_cur"))
@@ -125,8 +142,8 @@ def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, type
         moved = moved.withColumn("_hops", F.col("_hops") + 1)
         if endpoints:
             moved = moved.dropDuplicates([*kept, "_cur"])
-            if visited is not None:
-                moved = moved.join(visited, [*kept, "_cur"], "left_anti")
+            if visited:
+                moved = moved.join(reduce(DataFrame.unionByName, visited), [*kept, "_cur"], "left_anti")
         moved = stored(moved, "frontier")
         if backward:
             ends = moved if open_ends is None else open_ends.withColumn("_hops", F.col("_hops") + 1)
@@ -138,12 +155,10 @@ def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, type
             emit(moved)
             every |= now
         if endpoints:
-            fresh_rows = moved.select(*kept, "_cur")
-            visited = fresh_rows if visited is None else stored(visited.unionByName(fresh_rows), "visited")
+            visited.append(moved.select(*kept, "_cur"))
         state, reached = moved, now
-        if state.isEmpty():
-            break
-    else:
+        open_still = not state.isEmpty()
+    if open_still and not partial:
         raise TooDeep(f"closure still open after {max_rounds} rounds from {first}")
     out = reduce(DataFrame.unionByName, emitted)
     if endpoints:

@@ -11,15 +11,10 @@ import itertools
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass
 
-from pathlake.lang.ast import Closure, Edge, Path, Pred, Query
+from pathlake.lang.ast import Chain, Choice, Expr, Path, Query, Repeat, Symbol, expression
 
 
-@dataclass(frozen=True)
-class Test:
-    """A node or an edge test of the query; equal tests share one truth value."""
-
-    kind: str
-    what: Pred | Edge
+Test = Symbol  # a node or an edge test of the query; equal tests share one truth value
 
 
 @dataclass
@@ -41,56 +36,45 @@ class Automaton:
         return bool(now & self.accepting)
 
 
-def compile_query(q: Query | Path) -> Automaton:
-    """A path of k node tests without closures has 2k states: one before each test and one at the end."""
-    steps: list[list[tuple[Test, int]]] = []
-    starts, accepting = set(), set()
-
-    def state() -> int:
-        steps.append([])
-        return len(steps) - 1
-
-    for path in q.paths if isinstance(q, Query) else (q,):
-        begin = state()
-        starts.add(begin)
-        here = state()
-        steps[begin].append((Test("node", path.nodes[0]), here))
-        for i, link in enumerate(path.links):
-            if isinstance(link, Closure):
-                entry, at = here, here
-                first = None
-                for edge, pred in link.body:
-                    middle, end = state(), state()
-                    steps[at].append((Test("edge", edge), middle))
-                    steps[middle].append((Test("node", pred), end))
-                    first = middle if first is None else first
-                    at = end
-                steps[at].append((Test("edge", link.body[0][0]), first))  # another round
-                # the rest goes on after a round, or at the entry
-                _go_on(steps, [at] + ([entry] if not link.least else []), path.links[i + 1 :], path.nodes[i + 2 :], accepting)
-                break
-            middle, end = state(), state()
-            steps[here].append((Test("edge", link), middle))
-            steps[middle].append((Test("node", path.nodes[i + 1]), end))
-            here = end
-        else:
-            accepting.add(here)
-    return Automaton(steps, frozenset(starts), frozenset(accepting))
-
-
-def _go_on(steps, sources: list[int], links, nodes, accepting: set[int]) -> None:
-    """Continues a path from several states at once, closures included."""
-    if not links:
-        accepting.update(sources)
-        return
-    if isinstance(links[0], Closure):
-        raise ValueError("two closures in a row have no node between them")
-    rest = compile_query(Path(tuple(nodes), tuple(links[1:])))
-    shift = len(steps)
-    steps += [[(t, k + shift) for t, k in own] for own in rest.steps]
-    for s in sources:
-        steps[s] += [(Test("edge", links[0]), shift)]
-    accepting.update(a + shift for a in rest.accepting)
+def compile_query(q: Query | Path | Expr) -> Automaton:
+    """The position automaton: a state for each test of the query and one to start from, so 2k for a plain path of k node tests.
+
+    Which positions come first, last and after each other is found from the inside outwards; groups,
+    alternatives and closures may be nested in any way.
+    """
+    tests: list[Test] = []
+    after: list[set[int]] = [set()]
+
+    def walk(e: Expr) -> tuple[bool, set[int], set[int]]:
+        """(matches nothing at all too, first positions, last positions)"""
+        match e:
+            case Symbol():
+                tests.append(e)
+                after.append(set())
+                return False, {len(tests)}, {len(tests)}
+            case Chain(parts):
+                empty, first, last = True, set(), set()
+                for part in parts:
+                    own_empty, own_first, own_last = walk(part)
+                    for k in last:
+                        after[k] |= own_first
+                    first |= own_first if empty else set()
+                    last = own_last | (last if own_empty else set())
+                    empty = empty and own_empty
+                return empty, first, last
+            case Choice(parts):
+                found = [walk(part) for part in parts]
+                return any(f[0] for f in found), set().union(*(f[1] for f in found)), set().union(*(f[2] for f in found))
+            case Repeat(part, least):
+                empty, first, last = walk(part)
+                for k in last:
+                    after[k] |= first
+                return empty or not least, first, last
+        raise TypeError(e)
+
+    empty, first, last = walk(expression(q) if isinstance(q, Query | Path) else q)
+    after[0] = first
+    return Automaton([[(tests[k - 1], k) for k in sorted(own)] for own in after], frozenset([0]), frozenset(last | ({0} if empty else set())))
 
 
 def determinize(a: Automaton, cap: int = 64) -> tuple[dict[tuple[frozenset[int], frozenset[Test]], frozenset[int]], set[frozenset[int]]]:

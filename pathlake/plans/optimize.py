@@ -100,6 +100,7 @@ def optimize_bruteforce(x: CostInputs, low: int = 1, high: int | None = None) ->
     return min(options)
 
 
+MAX_UNROLLED = 256
 STRATEGIES = ("dp", "linear", "naive", "one_split", "forward", "reverse")
 
 
@@ -107,14 +108,18 @@ def plan_path(path: Path, st: GraphStats | None, strategy: str = "dp", join_mode
     """The plan of a path without closures and its estimated visits (nan without statistics)."""
     if strategy == "forward" and st is None:
         return Leaf(1, path.k), float("nan")
-    x = inputs_for(path, st, join_model)
-    if path.k == 1 or strategy == "forward":
-        return Leaf(1, path.k), x.walk(1, path.k)
+    return best_of(inputs_for(path, st, join_model), strategy)
+
+
+def best_of(x: CostInputs, strategy: str) -> tuple[Plan, float]:
+    """The plan that a strategy picks, with its cost."""
+    if x.k == 1 or strategy == "forward":
+        return Leaf(1, x.k), x.walk(1, x.k)
     if strategy == "reverse":
-        return Leaf(path.k, 1), x.walk(path.k, 1)
+        return Leaf(x.k, 1), x.walk(x.k, 1)
     if strategy == "linear":
         found = optimize_linear(x)
-        return simple_plan(path.k, found.pointer), found.cost
+        return simple_plan(x.k, found.pointer), found.cost
     return {"dp": optimize_dp, "naive": optimize_naive, "one_split": optimize_one_split}[strategy](x)
 
 
@@ -193,11 +198,16 @@ def total_cost(path: Path, plan: Plan, st: GraphStats, levels: int = 4, join_mod
     return total - (levels - 1) * shared
 
 
-def optimize_closure(path: Path, st: GraphStats, levels: int = 4, cap: int = 64, join_model: str = "product") -> ClosureChoice:
+def optimize_closure(path: Path, st: GraphStats, levels: int = 4, join_model: str = "product", strategy: str = "dp", total_levels: int | None = None) -> ClosureChoice:
     """Unrolls the closures 0..levels-1 times, plans each with the block kept whole, and takes the sequence all agree on,
-    or the one of least total cost. Several closures are unrolled independently, up to cap combinations."""
-    closures = [i for i, x in enumerate(path.links) if isinstance(x, Closure)]
-    combos = list(itertools.islice(itertools.product(range(levels), repeat=len(closures)), cap))
+    or the one of least total cost over total_levels unrollings (levels if not given).
+
+    Several closures are unrolled independently while that makes at most MAX_UNROLLED queries, else all
+    by the same number of rounds. strategy names the optimizer of the unrolled queries.
+    """
+    closures, total_levels = [i for i, x in enumerate(path.links) if isinstance(x, Closure)], total_levels or levels
+    n = len(closures)
+    combos = list(itertools.product(range(levels), repeat=n)) if levels**n <= MAX_UNROLLED else [(r,) * n for r in range(levels)]
     plans: list[Plan] = []
     for combo in combos:
         own, places, atomic = unroll(path, dict(zip(closures, combo, strict=True)))
@@ -205,11 +215,11 @@ def optimize_closure(path: Path, st: GraphStats, levels: int = 4, cap: int = 64,
         x.atomic = atomic
         if own.k == 1:  # nothing is left to walk: any order will do
             continue
-        plans.append(_fold(optimize_dp(x)[0], places))
+        plans.append(_fold(best_of(x, strategy)[0], places))
     same = bool(plans) and all(same_sequence(plans[0], p) for p in plans)
     options = list(dict.fromkeys([*(p for p in plans if p), Leaf(1, path.k), Leaf(path.k, 1)]))
-    priced = [(total_cost(path, p, st, levels, join_model), n, p) for n, p in enumerate(options)]
-    best = (total_cost(path, plans[0], st, levels, join_model), 0, plans[0]) if same else min(priced)
+    price = lambda p: total_cost(path, p, st, total_levels, join_model)
+    best = (price(plans[0]), 0, plans[0]) if same else min((price(p), n, p) for n, p in enumerate(options))
     per_round = []
     for r in range(levels):
         own, places, _ = unroll(path, dict.fromkeys(closures, r))

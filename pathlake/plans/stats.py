@@ -4,11 +4,12 @@ from __future__ import annotations
 
 import bisect
 from dataclasses import dataclass, field, replace
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from pathlake.lang.ast import And, AnyType, Attr, Cmp, Edge, IdIs, Lit, Not, Or, Pred, TypeIs
+from pathlake.lang.ast import And, AnyType, Attr, Cmp, Edge, IdIs, Lit, Not, Or, Path, Pred, TypeIs
 from pathlake.sources.graph import PropertyGraph
 
 DEFAULT_SELECTIVITY = 0.1
@@ -84,6 +85,11 @@ class GraphStats:
     degrees: dict[tuple[str, str, str], float] = field(default_factory=dict)
     remote_cost: float = 1.0
 
+    @classmethod
+    def from_rows(cls, graph: PropertyGraph, nodes: dict[str, int], hops: list[tuple[str, str, str, str, float, float]]) -> GraphStats:
+        """Given statistics: rows of (edge type, orientation, from, to, edges, remote share)."""
+        return cls(graph, dict(nodes), {tuple(r[:4]): (float(r[4]), float(r[5])) for r in hops})
+
     def with_remote_cost(self, c: float) -> GraphStats:
         """Visits over remote edges weigh c times those over local ones: G becomes G * (c P + 1 - P)."""
         return replace(self, remote_cost=float(c))
@@ -173,6 +179,38 @@ class GraphStats:
         return sum(n * r for n, r in found) / total if total else 0.0
 
 
+def tested_attributes(pred: Pred) -> set[str]:
+    """Attributes that a predicate compares with values."""
+    match pred:
+        case Cmp(_, Attr(name), Lit()):
+            return {name}
+        case And(parts) | Or(parts):
+            return set().union(*map(tested_attributes, parts))
+        case Not(part):
+            return tested_attributes(part)
+    return set()
+
+
+def degrees_for(g: PropertyGraph, path: Path, known: dict[tuple[str, str, str], float]) -> dict[tuple[str, str, str], float]:
+    """Edges of the ids that a path names, over the hops beside them, as one job; those known already are left out."""
+    wanted = set()
+    for k, pred in enumerate(path.nodes):
+        if isinstance(pred, IdIs):
+            for i, flip in ((k - 1, True), (k, False)):
+                link = path.links[i] if 0 <= i < len(path.links) else None
+                if isinstance(link, Edge):
+                    edge, other = (link.flipped(), path.nodes[i]) if flip else (link, path.nodes[i + 1])
+                    wanted |= {(pred.id, h[0], h[1]) for h in g.hops(edge.pred, edge.direction, g.node_types(pred), g.node_types(other))}
+    parts = []
+    for node, name, orient in sorted(wanted - set(known)):
+        e, end = g.edges[name], "src" if orient == "out" else "dst"
+        rows = e.back if end == "dst" and e.back is not None else e.df
+        parts.append(rows.where(F.col(end) == node).agg(F.count(F.lit(1)).alias("n")).select(F.lit(node).alias("id"), F.lit(name).alias("etype"), F.lit(orient).alias("orient"), "n"))
+    if not parts:
+        return {}
+    return {(r["id"], r["etype"], r["orient"]): float(r["n"]) for r in reduce(DataFrame.unionByName, parts).collect()}
+
+
 def _tests_attributes(pred: Pred) -> bool:
     match pred:
         case Cmp():
@@ -220,3 +258,8 @@ def degree_of(g: PropertyGraph, ids: list[str]) -> dict[tuple[str, str, str], fl
             for r in e.df.where(F.col(end).isin(ids)).groupBy(end).count().collect():
                 out[r[0], name, orient] = float(r[1])
     return out
+
+
+def edges_by_partition(g: PropertyGraph, rule) -> DataFrame:
+    """(part, etype, edges): what each partition counts of its own before the counts are added up."""
+    return g.all_edges().groupBy(rule("src").alias("part"), "etype").agg(F.count(F.lit(1)).alias("edges"))

@@ -10,8 +10,17 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from pathlake.sources.graph import EdgeTable, NodeTable, PropertyGraph
+
 SIZES = {"0.5M": 1_000, "1M": 2_000, "2M": 4_000, "4M": 8_000, "1024M": 2_048_000}  # nodes, the published sizes over 500
 
+# the synthetic schema: types from the most to the least frequent; shares fall as 1 / rank
+NODE_TYPES = {"LineItem": "L:", "Order": "O:", "Customer": "C:", "Event": "E:", "Part": "P:", "Supplier": "S:", "Nation": "N:", "Region": "R:"}
+EDGE_TYPES = [
+    ("Contains", "Order", "LineItem"), ("ShippedBy", "LineItem", "Supplier"), ("OfPart", "LineItem", "Part"), ("Placed", "Customer", "Order"), ("Did", "Customer", "Event"),
+    ("Friend", "Customer", "Customer"), ("Supplies", "Supplier", "Part"), ("LivesIn", "Customer", "Nation"), ("BasedIn", "Supplier", "Nation"), ("InRegion", "Nation", "Region"),
+]
+
 
 def draw(*key: Column | str | int) -> Column:
     """A 32-bit integer from the key's parts joined by colons."""
@@ -103,3 +112,59 @@ class RmatReader(DataSourceReader):
             src = ((v >= cuts[1]) * weight).sum(axis=1)
             dst = ((((v >= cuts[0]) & (v < cuts[1])) | (v >= cuts[2])) * weight).sum(axis=1)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(src, pa.int64()), pa.array(dst, pa.int64())], names=["eid", "src", "dst"])
+
+
+def zipf_shares(n: int, total: int) -> list[int]:
+    weights = [1 / (r + 1) for r in range(n)]
+    return [max(1, round(total * w / sum(weights))) for w in weights]
+
+
+def quick_rmat(spark: SparkSession, n: int, src_nodes: int, dst_nodes: int, tag: int, levels: int = 20, seed: int = 42) -> DataFrame:
+    """(id, src, dst) of n edges between two numbered node sets: scale-free like rmat(), with both ends scaled to their sets.
+
+    A level's quadrant is drawn from six bits of a 64-bit hash, so its probabilities are 64ths of 1: 36,
+    13, 12 and 3. All levels are one flat expression of generated code.
+    """
+    words = [F.xxhash64("id", F.lit(tag), F.lit(seed), F.lit(k)) for k in range(-(-levels // 10))]
+    src = dst = F.lit(0).cast("long")
+    for i in range(levels):
+        v = F.shiftrightunsigned(words[i // 10], 6 * (i % 10)).bitwiseAND(F.lit(63))
+        src = src + F.when(v >= 49, F.lit(1 << (levels - 1 - i))).otherwise(F.lit(0))
+        dst = dst + F.when(((v >= 36) & (v < 49)) | (v >= 61), F.lit(1 << (levels - 1 - i))).otherwise(F.lit(0))
+    fit = lambda c, size: F.shiftright(c * F.lit(size), levels)
+    return spark.range(n).select("id", fit(src, src_nodes).alias("src"), fit(dst, dst_nodes).alias("dst"))
+
+
+def synthetic_graph(spark: SparkSession, nodes: int, degree: int = 5, uniform: bool = False, seed: int = 42) -> PropertyGraph:
+    """A property graph of about nodes nodes and degree edges a node: types, attributes and edge types are Zipf-distributed, ends scale-free.
+
+    It has the node and edge types of the relational graph, so the workloads run on it; Manages is a tree
+    in which everyone leads four, which keeps closures finite. uniform draws both ends evenly instead.
+    Every value is a function of its number and the seed; nothing is shuffled or read.
+    """
+    sizes = dict(zip(NODE_TYPES, zipf_shares(len(NODE_TYPES), nodes), strict=True))
+    oid = lambda kind, c: F.concat(F.lit(NODE_TYPES[kind]), F.col(c).cast("string"))
+    spread = lambda tag, n: F.pmod(F.xxhash64(F.lit(tag), F.lit(seed), "id"), F.lit(n))
+    tables = {}
+    for kind, prefix in NODE_TYPES.items():
+        rows = zipf_quick(spark.range(sizes[kind]), "group", 5, seed)
+        rows = rows.select(oid(kind, "id").alias("id"), F.col("id").alias("key"), F.concat(F.lit("g"), F.col("group").cast("string")).alias("name"), (spread(kind, 1_000_000) / 100.0).alias("score"))
+        tables[kind] = NodeTable(kind, rows, prefix)
+    edges = {}
+    for tag, ((name, a, b), n) in enumerate(zip(EDGE_TYPES, zipf_shares(len(EDGE_TYPES), max(1, degree * nodes - sizes["Customer"])), strict=True)):
+        if uniform:
+            rows = spark.range(n).select("id", spread(f"src {name}", sizes[a]).alias("src"), spread(f"dst {name}", sizes[b]).alias("dst"))
+        else:
+            rows = quick_rmat(spark, n, sizes[a], sizes[b], tag, seed=seed)
+        rows = zipf_quick(rows, "weight", 10, seed)
+        rows = rows.select(F.concat(F.lit(f"{name}:"), F.col("id").cast("string")).alias("eid"), oid(a, "src").alias("src"), oid(b, "dst").alias("dst"), "weight")
+        edges[name] = EdgeTable(name, a, b, rows, directed=name != "Friend")
+    boss = spark.range(1, sizes["Customer"]).select(F.concat(F.lit("Manages:"), F.col("id").cast("string")).alias("eid"), F.concat(F.lit("C:"), F.expr("(id - 1) div 4").cast("string")).alias("src"), oid("Customer", "id").alias("dst"), F.lit(1).alias("weight"))
+    edges["Manages"] = EdgeTable("Manages", "Customer", "Customer", boss)
+    return PropertyGraph(tables, edges)
+
+
+def zipf_quick(df: DataFrame, name: str, ranks: int, seed: int = 42) -> DataFrame:
+    """zipf_assign() by a fast hash of the column id."""
+    v = F.shiftrightunsigned(F.xxhash64(F.lit(name), F.lit(seed), "id"), 32)
+    return df.withColumn(name, sum(((v >= cut).cast("int") for cut in zipf_cuts(ranks)), F.lit(0)))

@@ -31,13 +31,14 @@ class NodeTable:
 
 @dataclass
 class EdgeTable:
-    """df: eid, src, dst, and attributes."""
+    """df: eid, src, dst, and attributes. back is a second copy, clustered by dst, where a stored graph has one."""
 
     name: str
     src: str
     dst: str
     df: DataFrame
     directed: bool = True
+    back: DataFrame | None = None
 
     @cached_property
     def attrs(self) -> set[str]:
@@ -88,14 +89,23 @@ class PropertyGraph:
                     out.append((name, orient, a, b))
         return out
 
-    def adjacency(self, pred: Pred, hops: list[tuple[str, str, str, str]]) -> DataFrame:
-        """(frm, eid, to, to_type) over the given hops. An undirected edge is seen from both ends, a self-loop once."""
+    def adjacency(self, pred: Pred, hops: list[tuple[str, str, str, str]], frm: list[str] | None = None, to: list[str] | None = None) -> DataFrame:
+        """(frm, eid, to, to_type) over the given hops. An undirected edge is seen from both ends, a self-loop once.
+
+        Each hop reads the copy that is clustered by the end it comes from, or, if only the other end's
+        ids are given, by that one; ids given for an end reach the file scan as a test of its column.
+        """
         parts = []
         for name, orient, _, to_type in hops:
             e = self.edges[name]
             test = compile_test(pred, name, e.attrs, None)
-            rows = e.df if test is True else e.df.where(F.lit(False) if test is False or test is None else test)
             a, b = ("src", "dst") if orient == "out" else ("dst", "src")
+            near = b if frm is None and to is not None else a
+            rows = e.back if near == "dst" and e.back is not None else e.df
+            rows = rows if test is True else rows.where(F.lit(False) if test is False or test is None else test)
+            for end, ids in ((a, frm), (b, to)):
+                if ids is not None:
+                    rows = rows.where(F.col(end).isin(ids) if ids else F.lit(False))
             if orient == "in" and (name, "out", to_type, to_type) in hops:
                 rows = rows.where("src <> dst")
             parts.append(rows.select(F.col(a).alias("frm"), "eid", F.col(b).alias("to"), F.lit(to_type).alias("to_type")))

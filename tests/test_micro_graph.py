@@ -2,15 +2,16 @@
 
 import pytest
 
-from pathlake.baselines.brute import brute_paths
+from pathlake.baselines.brute import brute_paths, brute_reach
 from pathlake.baselines.superstep import run_program
-from pathlake.lang.parser import QueryError, parse
+from pathlake.lang.parser import QueryError, parse, parse_regular
 from pathlake.operators.engine import Engine
 from pathlake.operators.walk import TooDeep, access_path
 from pathlake.plans.cost import Join, Leaf
 from pathlake.plans.optimize import enumerate_simple, optimize_closure
 from pathlake.plans.stats import Histogram, collect_stats, degree_of
 from pathlake.sources.graph import EdgeTable, NodeTable, PropertyGraph
+from pathlake.sources.storage import store_graph
 
 NODES = [{"id": f"p:{n}", "type": "Person", "age": a} for n, a in (("ana", 30), ("ben", 41), ("cal", None), ("dee", 25))] + [{"id": "f:pic1", "type": "Photo", "year": 2012}]
 TAG = [("t1", "p:ana"), ("t2", "p:ben"), ("t3", "p:cal"), ("t4", "p:dee"), ("t5", "p:ana")]
@@ -83,6 +84,61 @@ def test_closures_are_the_same_both_ways(engine, text):
         assert set(rows(engine.run(text, "forward", mode="endpoints"), path.k)) == reached
 
 
+NESTED = [
+    "(#'p:ana'){ -[Manages]->(Person){ -[Friend]-(Person) }* }+",
+    "(Person){ -[Manages]->(Person) || -[Tag]->(Photo)<-[Tag]-(Person: age < 35) }*-[Friend]-(#'p:cal')",
+    "(#'p:dee'){ { -[Friend]-(Person) }+-[Manages]->(Person) }*{ -[Tag]->(Photo) }*",
+    "(Person: age > 26)-[Friend]-(Person) || (#'f:pic1')<-[Tag]-(Person){ -[Manages]->(any) }+",
+    "(#'p:ana'){ -[Manages]->(Person) }*{ -[Friend]-(Person) }*",
+]
+
+
+@pytest.mark.parametrize("text", NESTED + FLAT[:3] + CLOSED[:4])
+def test_reach_equals_relations(engine, text):
+    wanted = brute_reach(NODES, EDGES, parse_regular(text))
+    got = engine.reach(text).collect()
+    assert {(r["n1"], r["n2"]) for r in got} == wanted and len(got) == len(wanted)
+    assert engine.reach(text, first_match=True).isEmpty() == (not wanted)
+
+
+def test_groups_are_distributed(engine):
+    text = "(#'p:ana'){ -[Friend]-(Person) || -[Manages]->(Person)-[Friend]-(Person) }-[Tag]->(Photo)"
+    paths = parse(text).paths
+    wanted = sorted(r for p in paths for r in {(a[0], a[-1]) for a in brute_paths(NODES, EDGES, p)})
+    got = engine.run(text, mode="endpoints").collect()
+    assert [p.k for p in paths] == [3, 4] and sorted((r["start"], r["end"]) for r in got) == sorted(set(wanted))
+    with pytest.raises(QueryError):
+        parse("(A){ -[x]->(B) || -[y]->(C) }*")
+
+
+def test_left_closure_after_an_edge(engine):
+    text = "(#'f:pic1')<-[Tag]-{ (Person)-[Manages]-> }* (#'p:cal')"
+    direct, looped = parse(text).paths
+    wanted = {(r[0], r[-1]) for p in (direct, looped) for r in brute_paths(NODES, EDGES, p)}
+    assert {(r["start"], r["end"]) for r in engine.run(text).collect()} == wanted == {("f:pic1", "p:cal")}
+
+
+def test_exists_stops_early_and_is_right(engine):
+    assert engine.exists("(#'p:ana'){ -[Manages]->(Person) }*-[Tag]->(Photo)") and engine.exists("(#'p:ana'){ -[Friend]-(Person) }+")
+    assert not engine.exists("(#'p:ana'){ -[Manages]->(Person) }*-[Tag]->(Photo: year = 1)")
+
+
+def test_stored_graph_gives_the_same(engine):
+    kept = Engine(store_graph(engine.graph))
+    for text in (FLAT[0], FLAT[3], CLOSED[2]):
+        path = parse(text).paths[0]
+        for plan in (Leaf(1, path.k), Leaf(path.k, 1)):
+            assert rows(kept.run_plan(path, plan), path.k) == brute_paths(NODES, EDGES, path)
+
+
+def test_small_frontiers_become_filters_of_the_scan(engine):
+    kept = Engine(store_graph(engine.graph))
+    plan = kept.run("(#'p:ana')-[Friend]-(Person)-[Tag]->(Photo)", "forward")._jdf.queryExecution().executedPlan().toString()
+    assert "In(src, [p:ben,p:dee])" in plan and "SortMergeJoin" not in plan
+    plan = kept.run("(Person)-[Manages]->(#'p:ben')", "forward")._jdf.queryExecution().executedPlan().toString()
+    assert "EqualTo(dst,p:ben)" in plan or "In(dst, [p:ben])" in plan
+
+
 def test_zero_hop_and_cycle(engine):
     assert len(brute_paths(NODES, EDGES, parse(CLOSED[0]).paths[0])) == 3  # itself, ben, cal; not back to itself
     assert len(brute_paths(NODES, EDGES, parse(CLOSED[1]).paths[0])) == 3  # ben, cal, and back once
