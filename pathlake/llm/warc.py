@@ -40,13 +40,14 @@ def plan_records(pages: DataFrame, min_bytes: int = 1000) -> DataFrame:
 
     Of pages with equal payloads of at least min_bytes, that with the largest page_id is the response
     and the others revisit it; a null page_id is never the largest. Rows that repeat the largest
-    page_id are all responses.
+    page_id are all responses. Other columns are ignored, an empty table gives no rows.
     """
     body = F.coalesce("html", F.lit(""))
     rows = pages.select("page_id", "url", body.alias("html"))
     digest = F.when(F.octet_length("html") >= min_bytes, F.unhex(F.sha2("html", 256)))
     rows = rows.withColumn("_digest", digest)
     groups = rows.where("_digest is not null").groupBy("_digest").agg(F.max("page_id").alias("_keep"), F.count(F.lit(1)).alias("_n")).where("_n > 1")
+    groups = materialise(groups, "payload-groups")  # else the join would take over the grouping's deal, which can't be split for a hot payload
     # small payloads join on a key of their own, so they don't meet in one task
     rows = rows.withColumn("_key", F.coalesce("_digest", F.encode(F.xxhash64("page_id", "url").cast("string"), "UTF-8")))
     out = rows.join(groups.withColumnRenamed("_digest", "_key"), "_key", "left")
@@ -171,13 +172,15 @@ def locate_records(archives: DataFrame, range_bytes: int = 8 << 20) -> DataFrame
                     members = directory(read_at, f.size())
                     data, _ = data_range(read_at, members[DATA_NAME])
                     at, n = data_range(read_at, members[INDEX_NAME])
-                    starts, lengths = [], []
+                    starts, lengths, held = [], [], range_bytes
                     for line in read_at(at, n).splitlines():
                         x = json.loads(line)
-                        if not starts or sum(lengths[-1]) >= range_bytes:
+                        if held >= range_bytes:
                             starts.append(data + x["offset"])
                             lengths.append([])
+                            held = 0
                         lengths[-1].append(x["length"])
+                        held += x["length"]
                 yield pa.RecordBatch.from_arrays([pa.array([path] * len(starts), pa.string()), pa.array(starts, pa.int64()), pa.array(lengths, pa.list_(pa.int64()))], names=["path", "start", "lengths"])
 
     return archives.select("path").mapInArrow(run, "path string, start long, lengths array<long>")
