@@ -1,9 +1,10 @@
 """Line de-duplication with levelled sorted runs of line hashes.
 
 A LineRuns store holds, for each level, Parquet runs of (line hash, number of documents), sorted and
-dealt by hash. The full counts of a new batch of documents become a level-0 run, without a look at
-earlier runs; unseen() has the anti-join with them, which the query does without. When a level holds `fanout` runs they are
-merged into one run of the next level, so each hash is rewritten once per level.
+dealt by hash. Each new batch of documents is merge-joined with the lines of all runs: those that no run
+holds are added as the batch's own, the others as counts that add to an earlier line. So a line stands
+as known in one run only. When a level holds `fanout` runs they are merged into one run of the next
+level, so each hash is rewritten once per level.
 """
 
 from __future__ import annotations
@@ -44,32 +45,47 @@ class LineRuns:
         self._written = 0
 
     def _write(self, counts: DataFrame, level: int) -> None:
+        """A run: rows (h, n_docs, again); again marks counts of lines that an earlier run holds."""
         path = f"{self.root}/level={level}/run-{self._written}"
         self._written += 1
-        counts.sortWithinPartitions("h").write.parquet(path)  # groupBy has dealt the hashes out already
+        counts.select("h", "n_docs", "again").sortWithinPartitions("again", "h").write.partitionBy("again").parquet(path)  # dealt out by h already
         self.levels.setdefault(level, []).append(path)
 
     def _read(self, paths: list[str]) -> DataFrame:
-        return self.spark.read.schema("h binary, n_docs long").parquet(*paths)
+        return reduce(DataFrame.unionByName, [self.spark.read.schema("h binary, n_docs long, again boolean").parquet(p) for p in paths])
+
+    def _paths(self) -> list[str]:
+        return [p for runs in self.levels.values() for p in runs]
+
+    def lines(self) -> DataFrame:
+        """(h): every line that the runs hold, once."""
+        return self._read(self._paths()).where("not again").select("h") if self._paths() else self.spark.createDataFrame([], "h binary")
 
     def merged(self) -> DataFrame:
-        """(h, n_docs) over all runs; several runs may hold a part of a hash's count."""
-        paths = [p for runs in self.levels.values() for p in runs]
-        if not paths:
+        """(h, n_docs) over all runs; several runs may hold a part of a line's count."""
+        if not self._paths():
             return self.spark.createDataFrame([], "h binary, n_docs long")
-        return self._read(paths).groupBy("h").agg(F.sum("n_docs").alias("n_docs"))
+        return self._read(self._paths()).groupBy("h").agg(F.sum("n_docs").alias("n_docs"))
 
     def unseen(self, hashes: DataFrame) -> DataFrame:
-        """The rows of (id, h) whose line no run holds yet: one sort-merge anti-join for each run."""
-        return reduce(lambda left, path: left.join(self._read([path]).hint("merge"), "h", "left_anti"), [p for runs in self.levels.values() for p in runs], hashes)
+        """The rows of (id, h) whose line no run holds yet: a sort-merge anti-join."""
+        return hashes.join(self.lines().hint("merge"), "h", "left_anti")
 
     def add(self, hashes: DataFrame) -> None:
-        """Adds a batch of distinct (id, h) as a level-0 run, then merges full levels upwards."""
-        self._write(hashes.groupBy("h").agg(F.count(F.lit(1)).alias("n_docs")), 0)
+        """Adds a batch of distinct (id, h) as a level-0 run, then merges full levels upwards.
+
+        One merge join tells the batch's own lines from those of earlier runs.
+        """
+        counts = hashes.groupBy("h").agg(F.count(F.lit(1)).alias("n_docs"))
+        if self._paths():
+            marked = counts.join(self.lines().withColumn("_held", F.lit(True)).hint("merge"), "h", "left")
+            self._write(marked.withColumn("again", F.col("_held").isNotNull()), 0)
+        else:
+            self._write(counts.withColumn("again", F.lit(False)), 0)
         level = 0
         while len(self.levels.get(level, ())) >= self.fanout:
             paths = self.levels.pop(level)
-            self._write(self._read(paths).groupBy("h").agg(F.sum("n_docs").alias("n_docs")), level + 1)
+            self._write(self._read(paths).groupBy("h").agg(F.sum("n_docs").alias("n_docs"), F.min("again").alias("again")), level + 1)
             level += 1
 
     def frequent(self, min_docs: int) -> DataFrame:
