@@ -2,8 +2,12 @@
 
 The prefix array of a text, S[i] = sum of c[j] * B**j for j < i (mod p), gives the hash of any span in
 O(1), so span equality costs two lookups and the longest common extension of two positions a binary
-search. A fingerprint is the bottom-k sketch of the hashes of all spans of WINDOW code points; that of
-an edited text reuses the spans of the texts it was put together from and hashes only those across the seam.
+search. A fingerprint has the length and both hashes of the whole text and a bottom-k sketch of the
+hashes of all spans of WINDOW code points; the spans of an edited text are those of the texts it was
+put together from and the few across the seam.
+
+Two texts are compared by common spans: the longest common extensions from both ends and from places
+where the sketches agree, each found by binary search over span equality.
 """
 
 from __future__ import annotations
@@ -17,7 +21,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathlake.llm.common import materialise
+from pathlake.llm.common import materialise, release_memory
 
 # fixed values: two primes below 2**31 and a base for each
 PRIMES = (2147483647, 2147483629)
@@ -66,34 +70,54 @@ def span_hashes(prefix: np.ndarray, starts: np.ndarray | slice, ends: np.ndarray
 class PrefixHashes:
     """Both prefix arrays of a text."""
 
-    def __init__(self, text: str):
-        self.points = codes(text)
+    def __init__(self, text: str | np.ndarray):
+        self.points = codes(text) if isinstance(text, str) else text
         self.arrays = tuple(prefix_array(self.points, w) for w in POWERS)
+        self.size = len(self.points)
 
     def span(self, start: int, end: int) -> tuple[int, int]:
-        at, to = np.array([start]), np.array([end])
-        return tuple(int(span_hashes(a, at, to, w)[0]) for a, w in zip(self.arrays, POWERS, strict=True))
+        return tuple((int(a[end]) - int(a[start])) * int(w.down[start]) % w.prime for a, w in zip(self.arrays, POWERS, strict=True))
 
     def equal(self, start: int, other: PrefixHashes, other_start: int, length: int) -> bool:
-        return self.span(start, start + length) == other.span(other_start, other_start + length)
+        """Whether two spans are equal, by one modulus and then the other; the spans are shifted to one place by powers of the base."""
+        for a, b, w in zip(self.arrays, other.arrays, POWERS, strict=True):
+            x, y = int(a[start + length]) - int(a[start]), int(b[other_start + length]) - int(b[other_start])
+            if (x * int(w.up[other_start]) - y * int(w.up[start])) % w.prime:
+                return False
+        return True
 
     def common_extension(self, start: int, other: PrefixHashes, other_start: int) -> int:
         """Length of the longest common span that begins at the two positions."""
-        low, high = 0, min(len(self.points) - start, len(other.points) - other_start)
+        low, high = 0, min(self.size - start, other.size - other_start)
         while low < high:
             middle = (low + high + 1) // 2
             low, high = (middle, high) if self.equal(start, other, other_start, middle) else (low, middle - 1)
         return low
 
+    def common_extension_back(self, end: int, other: PrefixHashes, other_end: int) -> int:
+        """Length of the longest common span that ends before the two positions."""
+        low, high = 0, min(end, other_end)
+        while low < high:
+            middle = (low + high + 1) // 2
+            low, high = (middle, high) if self.equal(end - middle, other, other_end - middle, middle) else (low, middle - 1)
+        return low
+
+    def windows(self) -> np.ndarray:
+        """A mixed 32-bit value for each span of WINDOW code points; a shorter text is one span, an empty one none."""
+        n = self.size
+        if not n:
+            return np.zeros(0, np.uint32)
+        w = min(WINDOW, n)
+        hashed = span_hashes(self.arrays[0], slice(0, n - w + 1), slice(w, n + 1), POWERS[0])
+        return ((hashed + np.uint64(1)) * MIX >> np.uint64(32)).astype(np.uint32)
+
+    def head(self) -> bytes:
+        """The length and both hashes of the whole text."""
+        return np.array([self.size, *(int(a[-1]) for a in self.arrays)], ">u4").tobytes()
+
 
 def window_values(points: np.ndarray) -> np.ndarray:
-    """A mixed 32-bit value for each span of WINDOW code points; a shorter text is one span, an empty one none."""
-    n = len(points)
-    if not n:
-        return np.zeros(0, np.uint32)
-    prefix, w = prefix_array(points, POWERS[0]), min(WINDOW, n)
-    hashed = span_hashes(prefix, slice(0, n - w + 1), slice(w, n + 1), POWERS[0])
-    return ((hashed + np.uint64(1)) * MIX >> np.uint64(32)).astype(np.uint32)
+    return PrefixHashes(points).windows()
 
 
 def sketch(values: np.ndarray, k: int = SKETCH) -> np.ndarray:
@@ -105,25 +129,53 @@ def sketch(values: np.ndarray, k: int = SKETCH) -> np.ndarray:
     return np.unique(values)[:k]
 
 
-def packed(values: np.ndarray) -> bytes:
-    return sketch(values).astype(">u4").tobytes()
+def packed(text: PrefixHashes, values: np.ndarray) -> bytes:
+    return text.head() + sketch(values).astype(">u4").tobytes()
 
 
-def fingerprint(values: np.ndarray) -> str:
-    return packed(values).hex()
+def fingerprint(text: str) -> str:
+    own = PrefixHashes(text)
+    return packed(own, own.windows()).hex()
 
 
-def likeness(a: str | bytes, b: str | bytes, k: int = SKETCH) -> float:
-    """Estimated resemblance of two texts from their fingerprints: 1 for equal ones, two empty ones included."""
+def resemblance(a: str | bytes, b: str | bytes, k: int = SKETCH) -> float:
+    """Estimated resemblance of two texts from their fingerprints alone: 1 for equal ones."""
     if a == b:
         return 1.0
-    x, y = (np.frombuffer(bytes.fromhex(s) if isinstance(s, str) else s, ">u4") for s in (a, b))
+    x, y = (np.frombuffer(bytes.fromhex(s) if isinstance(s, str) else s, ">u4")[3:] for s in (a, b))
     if not len(x) or not len(y):
         return 0.0
     both = np.sort(np.concatenate([x, y]))  # what both hold stands there twice
     twice = both[1:][both[1:] == both[:-1]]
     smallest = both[np.concatenate([[True], both[1:] != both[:-1]])][:k]
-    return float(np.searchsorted(twice, smallest[-1], "right") / len(smallest))
+    return min(0.999, float(np.searchsorted(twice, smallest[-1], "right") / len(smallest)))  # other texts may have equal sketches
+
+
+def common_share(a: Document, b: Document) -> float:
+    """Code points of a in common spans with b, over the longer length: from both ends, then around places where the sketches agree."""
+    n, m = a.hashes.size, b.hashes.size
+    if not n or not m:
+        return float(n == m)
+    front = a.hashes.common_extension(0, b.hashes, 0)
+    back = min(a.hashes.common_extension_back(n, b.hashes, m), n - front, m - front)
+    covered = [(0, front), (n - back, n)]
+    if front + back < min(n, m):
+        for value in np.intersect1d(a.sketch, b.sketch):
+            i, j = int(np.argmax(a.values == value)), int(np.argmax(b.values == value))
+            if not any(low <= i < high for low, high in covered):
+                covered.append((i - a.hashes.common_extension_back(i, b.hashes, j), i + a.hashes.common_extension(i, b.hashes, j)))
+    total, at = 0, 0
+    for low, high in sorted(covered):
+        total += max(0, high - max(low, at))
+        at = max(at, high)
+    return total / max(n, m)
+
+
+def likeness(a: Document, b: Document) -> float:
+    """1 for equal texts; else the share of common spans, or what the sketches estimate if that is more. Never 1 for different texts."""
+    if a.fingerprint == b.fingerprint:
+        return 1.0
+    return min(0.999, max(common_share(a, b), resemblance(a.fingerprint, b.fingerprint)))
 
 
 def add_fingerprints(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -131,33 +183,37 @@ def add_fingerprints(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
     @F.pandas_udf("string")
     def one(texts):
-        return texts.fillna("").map(lambda t: fingerprint(window_values(codes(t))))
+        return texts.fillna("").map(fingerprint)
 
     return docs.withColumn("fingerprint", one(F.col(text_col)))
 
 
-class _Document:
-    def __init__(self, doc_id: int | None, text: str):
-        self.doc_id, self.text = doc_id, text
-        self.points = codes(text)
-        self.values = window_values(self.points)
-        self.fingerprint = packed(self.values)
+class Document:
+    """A text with its prefix arrays, span values and fingerprint."""
 
-    def edited(self, after: _Document) -> tuple[str, bytes]:
-        """(edited text, its fingerprint): the second half gives way to the head of the next document."""
-        n = len(self.points)
+    def __init__(self, doc_id: int | None, text: str, hashes: PrefixHashes | None = None, values: np.ndarray | None = None):
+        self.doc_id, self.text = doc_id, text
+        self.hashes = hashes or PrefixHashes(text)
+        self.values = self.hashes.windows() if values is None else values
+        self.sketch = sketch(self.values)
+        self.fingerprint = self.hashes.head() + self.sketch.astype(">u4").tobytes()
+
+    def edited(self, after: Document) -> Document:
+        """The text whose second half gives way to the head of the next document."""
+        n = self.hashes.size
         half = n // 2
-        keep, take = n - half, min(half, len(after.points))
-        text = self.text[:keep] + after.text[:take]
-        if keep < WINDOW or take < WINDOW:
-            return text, packed(window_values(codes(text)))
-        seam = window_values(np.concatenate([self.points[keep - WINDOW + 1 : keep], after.points[: WINDOW - 1]]))
-        return text, packed(np.concatenate([self.values[: keep - WINDOW + 1], seam, after.values[: take - WINDOW + 1]]))
+        keep, take = n - half, min(half, after.hashes.size)
+        hashes = PrefixHashes(np.concatenate([self.hashes.points[:keep], after.hashes.points[:take]]))
+        values = None
+        if keep >= WINDOW and take >= WINDOW:
+            seam = window_values(np.concatenate([self.hashes.points[keep - WINDOW + 1 : keep], after.hashes.points[: WINDOW - 1]]))
+            values = np.concatenate([self.values[: keep - WINDOW + 1], seam, after.values[: take - WINDOW + 1]])
+        return Document(None, self.text[:keep] + after.text[:take], hashes, values)
 
-    def row(self, after: _Document) -> tuple:
-        text, other = self.edited(after)
-        digest = hashlib.sha256(text.encode("utf-8", "surrogatepass")).digest()
-        return self.doc_id, len(self.points), digest, self.fingerprint, other, likeness(self.fingerprint, other), likeness(self.fingerprint, after.fingerprint)
+    def row(self, after: Document) -> tuple:
+        other = self.edited(after)
+        digest = hashlib.sha256(other.text.encode("utf-8", "surrogatepass")).digest()
+        return self.doc_id, self.hashes.size, digest, self.fingerprint, other.fingerprint, likeness(self, other), likeness(self, after)
 
 
 NAMES = ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"]
@@ -174,7 +230,8 @@ def compare_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     Documents are ranged by id and streamed in order; the last of each partition meets the first of
     the next in a join of two rows for each partition. Null text counts as empty, a null id comes
-    first, rows of equal id follow each other in the order of their texts. A single document is its own next.
+    first, rows of equal id follow each other in the order of their texts. A single document is its own
+    next. Texts of any length are compared whole; other columns are ignored; no rows give no rows.
     """
     spark = docs.sparkSession
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -192,7 +249,7 @@ def compare_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         for batch in batches:
             for start in range(0, batch.num_rows, 256):
                 for doc_id, text in zip(*(c.to_pylist() for c in batch.slice(start, 256).columns), strict=True):
-                    now = _Document(doc_id, text)
+                    now = Document(doc_id, text)
                     if last is None:
                         yield out([(doc_id, *[None] * 6)], "first", text)
                     else:
@@ -201,6 +258,7 @@ def compare_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: str =
                 if done:
                     yield out(done, "row")
                     done = []
+        release_memory()
         if last is not None:
             yield out([(last.doc_id, *[None] * 6)], "last", last.text)
 
@@ -214,7 +272,7 @@ def compare_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                yield pa.RecordBatch.from_arrays(_batch([_Document(*row[:2]).row(_Document(*row[2:]))]), names=NAMES)
+                yield pa.RecordBatch.from_arrays(_batch([Document(*row[:2]).row(Document(*row[2:]))]), names=NAMES)
 
     seams = pairs.select("doc_id", "text", "next_id", "next_text").mapInArrow(meet, SCHEMA)
     out = staged.where("kind = 'row'").select(*NAMES).unionByName(seams)
