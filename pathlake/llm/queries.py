@@ -67,7 +67,7 @@ def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents")
     out = toxicity.score(docs.select("doc_id", "text"), toxicity.train(docs, read(spark, sf_dir, "labels")))
-    return out.select("doc_id", toxicity.held_out().alias("held_out"), "score", "predicted")
+    return out.select("doc_id", toxicity.held_out().alias("held_out"), "score", "predicted", "offending")
 
 
 def op7_bpe(spark: SparkSession, sf_dir: str, docs: DataFrame | None = None) -> DataFrame:

@@ -18,6 +18,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathlake.llm.common import release_memory
+
 SENTENCE = re.compile(r"[.!?\n]+")
 WORD = re.compile(r"[^\W\d_]+")
 MAX_TRAIN = 8_000
@@ -66,7 +68,10 @@ class Model:
         return float(-np.expm1(-np.logaddexp(0.0, self.bias + np.array(z)).sum())) if z else 0.0
 
     def offending(self, text: str, threshold: float = THRESHOLD) -> list[str]:
-        return [s for s, p in self.sentence_scores(text) if p >= threshold]
+        """The sentences that reach the threshold alone, or else the highest one."""
+        found = self.sentence_scores(text)
+        high = [s for s, p in found if p >= threshold]
+        return high or [s for s, _ in sorted(found, key=lambda x: -x[1])[:1]]
 
 
 def held_out(id_col: str = "doc_id") -> F.Column:
@@ -151,23 +156,31 @@ def score_of(text: F.Column, model: Model) -> F.Column:
     def scores(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
             yield pd.Series([model.score(t) if t else 0.0 for t in texts], dtype="float64")
+        release_memory()
 
     return scores(text)
 
 
-def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD, sentences: bool = False) -> DataFrame:
-    """All input columns, score, predicted and on request offending, the sentences that reach the threshold alone.
-
-    Input columns of these names are replaced. An empty table gives an empty result.
-    """
-    out = docs.withColumn("score", score_of(F.col("text"), model))
-    out = out.withColumn("predicted", F.when(F.col("score") >= threshold, 1).otherwise(0))
-    if not sentences:
-        return out
+def located(text: F.Column, model: Model, threshold: float = THRESHOLD) -> F.Column:
+    """A struct of a document's score and its offending sentences, which are looked for if the score reaches the threshold."""
 
-    @F.pandas_udf("array<string>")
-    def located(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.pandas_udf("struct<score double, offending array<string>>")
+    def found(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in batches:
-            yield pd.Series([model.offending(t, threshold) if t else [] for t in texts], dtype="object")
+            own = [model.score(t) if t else 0.0 for t in texts]
+            yield pd.DataFrame({"score": own, "offending": [model.offending(t, threshold) if p >= threshold else [] for t, p in zip(texts, own, strict=True)]})
+        release_memory()
 
-    return out.withColumn("offending", located("text"))
+    return found(text)
+
+
+def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
+    """All input columns, score, predicted and offending: the sentences that made a predicted document's score, empty for others.
+
+    These are the sentences that reach the threshold alone, or else the highest. Input columns of these
+    names are replaced. Null and empty texts score 0; an empty table gives an empty result.
+    """
+    docs = docs.drop("score", "predicted", "offending")
+    out = docs.withColumn("__found", located(F.col("text"), model, threshold))
+    out = out.select(*docs.columns, "__found.score", "__found.offending")
+    return out.select(*docs.columns, "score", F.when(F.col("score") >= threshold, 1).otherwise(0).alias("predicted"), "offending")
