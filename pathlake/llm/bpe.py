@@ -20,13 +20,17 @@ import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
+from pathlake.llm.common import release_memory
+
 NONE = np.int32(2**31 - 1)
 EMPTY = np.uint64(2**64 - 1)
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
-CHUNK_CHARS = 2_000_000  # text handled at once by a worker
-CACHE_SEGMENTS = 400_000  # strings a worker remembers before it starts anew
+CHUNK_CHARS = 1_000_000  # text handled at once by a worker
+CACHE_BYTES = 24_000_000  # a store of remembered strings that has grown beyond this starts anew
+ENTRY_BYTES = 150  # of a remembered string besides its characters
 UNSAFE = re.compile(r"\s \s|\s \Z")
-WIDEST = 128  # bytes; a longer piece is merged alone with a heap, as its matrix would be quadratic
+WIDEST = 2048  # bytes; a longer piece is merged alone with a heap, as its matrix would be quadratic
+CELLS = 1_000_000  # of one bucket's matrix
 
 
 class PairTable:
@@ -80,13 +84,18 @@ class Store(dict):
 
     def __init__(self):
         self.new: list[str] = []
+        self.chars = 0
         self.ids, self.offsets = np.zeros(0, np.int32), np.zeros(1, np.int64)
 
     def __missing__(self, key: str) -> int:
         self[key] = k = len(self)
         self.new.append(key)
+        self.chars += len(key)
         return k
 
+    def bytes(self) -> int:
+        return ENTRY_BYTES * len(self) + 2 * self.chars + 4 * len(self.ids)
+
     def indexes(self, keys: Iterable[str]) -> np.ndarray:
         return np.fromiter(map(self.__getitem__, keys), np.int64)
 
@@ -207,46 +216,56 @@ class Tokenizer:
                     out[i] = self._alone(pieces[i])
                 break
             limit = min(WIDEST, max(4, short * 5 // 4))
-            while k < len(order) and k < 20_000 and len(pieces[order[k]]) <= limit:
+            while k < len(order) and k * limit < CELLS and len(pieces[order[k]]) <= limit:
                 k += 1
             for i, ids in zip(order[:k], self._bucket([pieces[i] for i in order[:k]]), strict=True):
                 out[i] = ids
             order = order[k:]
         return out
 
-    def _segments(self, text: str) -> list[str]:
+    @staticmethod
+    def _segments(text: str) -> list[str]:
         """Keys of the parts of a text that can be encoded apart: what stands between single spaces.
 
-        A part but the first has its space before it. A key that ends in a space marks a part without
-        one: the first, or a whole text in which white space on both sides of a space forbids the split.
+        A part but the first has its space before it; the first, which has none, is marked by one at its end.
         """
-        if UNSAFE.search(text):
-            return [text + " "]
         own = text.split(" ")
         own[0] += " "
         return own
 
-    def _learn(self, keys: list[str]) -> None:
-        """Adds the ids of new segments."""
-        own = [self.pattern.findall(k[:-1] if k.endswith(" ") else " " + k) for k in keys]
+    def _pieces(self, texts: Iterable[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, offsets) of texts that are cut by the pattern as a whole."""
+        own = [self.pattern.findall(t) for t in texts]
         counts = np.fromiter(map(len, own), np.int64, len(own))
         which = self.pieces.indexes(p for pieces in own for p in pieces)
         if self.pieces.new:
             self.pieces.add(self.merge([p.encode() for p in self.pieces.new]))
         ids, ends = self.pieces.gather(which)
-        self.segments.add_flat(ids, ends[np.concatenate([[0], np.cumsum(counts)])])
+        return ids, ends[np.concatenate([[0], np.cumsum(counts)])]
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """(ids of all texts, offsets): text k has ids[offsets[k]:offsets[k + 1]]."""
-        if len(self.segments) > CACHE_SEGMENTS or len(self.pieces) > CACHE_SEGMENTS:
+        """(ids of all texts, offsets): text k has ids[offsets[k]:offsets[k + 1]].
+
+        A text with white space on both sides of a space can't be cut there; it is no key of the store.
+        """
+        if self.segments.bytes() > CACHE_BYTES or self.pieces.bytes() > CACHE_BYTES:
             self.forget()
-        own = [self._segments(t) for t in texts]
+        whole = np.array([UNSAFE.search(t) is not None for t in texts], bool)
+        own = [self._segments(t) for t, w in zip(texts, whole, strict=True) if not w]
         counts = np.fromiter(map(len, own), np.int64, len(own))
         which = self.segments.indexes(chain.from_iterable(own))
+        del own
         if self.segments.new:
-            self._learn(self.segments.new)
+            self.segments.add_flat(*self._pieces(k[:-1] if k.endswith(" ") else " " + k for k in self.segments.new))
         ids, ends = self.segments.gather(which)
-        return ids, ends[np.concatenate([[0], np.cumsum(counts)])]
+        ends = ends[np.concatenate([[0], np.cumsum(counts)])]
+        if not whole.any():
+            return ids, ends
+        more, more_ends = self._pieces(t for t, w in zip(texts, whole, strict=True) if w)
+        place = np.empty(len(texts), np.int64)
+        place[np.flatnonzero(~whole)], place[np.flatnonzero(whole)] = np.arange(len(counts)), len(counts) + np.arange(whole.sum())
+        starts, stops = np.concatenate([ends[:-1], len(ids) + more_ends[:-1]]), np.concatenate([ends[1:], len(ids) + more_ends[1:]])
+        return spans(np.concatenate([ids, more]), starts[place], (stops - starts)[place])
 
     def decode(self, ids: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(bytes of all texts, offsets)."""
@@ -280,7 +299,8 @@ def encode(docs: DataFrame, path: str, pattern: str, text_col: str = "text", rou
     """All input columns and ids, the token ids of each whole text; round_trip adds decoded, the bytes the ids stand for.
 
     Ids equal those of the public library for such vocabularies, without special tokens. Null text
-    counts as empty and has no ids. Input columns named ids or decoded are replaced.
+    counts as empty and has no ids. Input columns named ids or decoded are replaced; an id column isn't
+    needed, so null and repeated ids make no difference. Repeated rows stay. An empty table gives an empty result.
     """
     docs = docs.drop("ids", "decoded")
     position = docs.columns.index(text_col)
@@ -296,6 +316,7 @@ def encode(docs: DataFrame, path: str, pattern: str, text_col: str = "text", rou
                     raw, ends = own.decode(ids, offsets)
                     columns.append(pa.Array.from_buffers(pa.binary(), len(ends) - 1, [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(raw)]))
                 yield pa.RecordBatch.from_arrays([*part.columns, *columns], names=[*part.schema.names, *(f.name for f in added)])
+        release_memory()
 
     extra = ", ids array<int>" + ", decoded binary" * round_trip
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields) + extra
