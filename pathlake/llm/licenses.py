@@ -17,18 +17,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathlake.llm.common import release_memory
+from pathlake.llm.license_texts import TEMPLATES
+
 # fixed values
 PHRASES = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
-TEMPLATES = {
-    "mit": "Released under <<beginOptional>>the terms of<<endOptional>> the MIT License",
-    "mit-full": "Permission is hereby granted, free of charge, to any person obtaining a copy of <<var;name=work;max=12>> to deal in the <<var;name=thing;max=2>> without restriction",
-    "apache-2.0": "Licensed under the Apache License, <<beginOptional>>Version<<endOptional>> 2.0",
-    "gpl-3.0": "licensed under the <<beginOptional>>terms of the<<endOptional>> <<beginOptional>>GNU<<endOptional>> General Public License <<beginOptional>>as published by the Free Software Foundation<<endOptional>> <<beginOptional>>either<<endOptional>> version 3",
-    "cc-by-4.0": "Licensed under <<beginOptional>>a Creative Commons<<endOptional>> CC BY 4.0",
-    "cc-by-nc-4.0": "Licensed under <<beginOptional>>a Creative Commons<<endOptional>> CC BY-NC 4.0",
-    "cc-by-sa-4.0": "Licensed under <<beginOptional>>a Creative Commons<<endOptional>> CC BY-SA 4.0",
-    "copyright-reserved": "Copyright <<var;name=holder;max=8>> All rights reserved",
-}
 MARK = re.compile(r"<<(.*?)>>", re.S)
 # A-Z to a-z; bytes of the class [\x00-\x2F\x3A-\x60\x7B-\x7F] (after lower-casing) to a space
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
@@ -67,6 +60,7 @@ class Automaton:
         self.accept = len(self.steps) - 1
         self.start = self.closure({0})
         self.first = {w for k in self.start for w in self.steps[k]}
+        self.any_first = any(self.free[k] for k in self.start)
 
     def match(self, tokens: list[bytes], at: int) -> int:
         """End of the shortest accepted stretch that begins at a token, or -1."""
@@ -126,10 +120,10 @@ class Scanner:
         self.automata = [compile_template(label, t) for label, t in templates.items()]
 
     def scan(self, text: str) -> tuple:
-        """(n_words, n_base, first_word, last_word, base_labels, labels, score)."""
+        """(n_words, n_base, first_word, last_word, base_labels, labels, score, matches)."""
         folded = text.encode("utf-8", "surrogatepass").translate(FOLD)
         tokens = folded.split()
-        places, base, more = [], set(), set()
+        places, base, more = [], set(), {}
         for phrase, label in self.phrases:
             if all(w in folded for w in phrase):
                 at = -1
@@ -142,14 +136,17 @@ class Scanner:
                         places.append(at)
                         base.add(label)
         for own in self.automata:
-            if own.anchor in folded and any(w in own.first and own.match(tokens, i) >= 0 for i, w in enumerate(tokens)):
-                more.add(own.label)
+            if own.anchor in folded:
+                found = ((i, own.match(tokens, i)) for i, w in enumerate(tokens) if own.any_first or w in own.first)
+                start, end = next(((i, end) for i, end in found if end >= 0), (0, 0))
+                if end:
+                    more[own.label] = f"{own.label}:{start}-{end}"
         score = 1.0 if more else 0.5 if base else 0.0
         listed = lambda x: ",".join(sorted(x))
-        return len(tokens), len(places), min(places, default=None), max(places, default=None), listed(base), listed(base | more), score
+        return len(tokens), len(places), min(places, default=None), max(places, default=None), listed(base), listed(base | set(more)), score, listed(more.values())
 
 
-ADDED = "n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double"
+ADDED = "n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, matches string"
 
 
 def scan_licenses(docs: DataFrame, phrases: dict[str, str] | None = None, templates: dict[str, str] | None = None, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -157,11 +154,16 @@ def scan_licenses(docs: DataFrame, phrases: dict[str, str] | None = None, templa
 
     n_base counts all places of base phrases, overlapping ones too; first_word and last_word are null
     without any. labels holds base labels and those of accepted templates. score is 1 if a template is
-    accepted, 0.5 if only phrases were found and 0 otherwise. Null text counts as empty.
+    accepted, 0.5 if only phrases were found and 0 otherwise. matches lists label:start-end of the first
+    stretch of words that each accepted template covers. Null text counts as empty; texts are scanned
+    whole, repeated rows give equal rows, and an empty table gives no rows. Columns to keep come first;
+    one with the name of an added column is an error.
     """
+    if clash := set(keep) & {x.split()[0] for x in ADDED.split(", ")}:
+        raise ValueError(f"columns to keep that the scan adds: {', '.join(sorted(clash))}")
     phrases, templates = PHRASES if phrases is None else phrases, TEMPLATES if templates is None else templates
     rows = docs.select(*keep, F.coalesce(F.col(text_col), F.lit("")).alias("_text"))
-    names, kinds = [x.split()[0] for x in ADDED.split(", ")], [pa.int64()] * 4 + [pa.string()] * 2 + [pa.float64()]
+    names, kinds = [x.split()[0] for x in ADDED.split(", ")], [pa.int64()] * 4 + [pa.string()] * 2 + [pa.float64(), pa.string()]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scanner = Scanner(phrases, templates)
@@ -171,6 +173,7 @@ def scan_licenses(docs: DataFrame, phrases: dict[str, str] | None = None, templa
                 found = [scanner.scan(t) for t in part.column(part.num_columns - 1).to_pylist()]
                 columns = [pa.array([r[k] for r in found], kind) for k, kind in enumerate(kinds)]
                 yield pa.RecordBatch.from_arrays([*part.columns[:-1], *columns], names=[*part.schema.names[:-1], *names])
+        release_memory()
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[:-1])
     return rows.mapInArrow(run, f"{schema}, {ADDED}")
