@@ -11,10 +11,12 @@ A document is the set of its distinct word n-grams, each a 48-bit hash. The join
    of n - ceil(t n) + 1 tokens. Tokens of one class only come first, so a class with that many of them
    has no partner and drops out; the others keep their shared tokens, which are all that overlaps need.
 4. Classes with identical prefix and size form a group. Groups that share a prefix token and pass the
-   length and position filters are paired with one group of the token's list (a star), expanded by
-   pairing the members of a group with its first, and verified.
-5. Components are formed. Classes outside the largest component of a list meet some members of it. All pairs of a list that still lie in different components and weren't verified are then
-   verified too, so no link between components is lost; pairs inside one are never needed.
+   filters of length, position and marks (parities of the shared tokens by their low bits) are paired
+   with one group of the token's list (a star), the members of a group with its first, and verified.
+5. Components are formed. From here on a list has one row for each group and component. Rows outside the
+   largest component of a list meet some members of it. All pairs of rows of a list that still lie in
+   different components are then expanded to their members, filtered and verified too, so no link
+   between components is lost; pairs inside one are never needed.
 """
 
 from __future__ import annotations
@@ -26,8 +28,9 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from pathlake.llm.common import materialise
+from pathlake.llm.common import materialise, release_memory
 from pathlake.llm.components import components
 
 TOKEN_BITS = 48
@@ -35,8 +38,9 @@ PIECE_BYTES = 4_000_000  # text of a piece, the unit that is sent and replied to
 CHUNK_BYTES = 1_000_000  # text of which a worker holds hashes of every byte at once
 COMMON = 24  # classes of one piece that make a token common
 MAX_COMMON = 100_000  # tokens that are treated as common, the most frequent first: a bounded broadcast
-BUCKET_TOKENS = 2_000_000
-HUBS = (8,)  # members of a list's largest component that the others meet, turn by turn
+BUCKET_TOKENS = 1_000_000
+HUBS = (8, 64)  # members of a list's largest component that the others meet, turn by turn
+MARKS = 4  # longs of a signature: bit k is the parity of the shared tokens that fall on it
 
 SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -124,12 +128,12 @@ def digests(owner: np.ndarray, token: np.ndarray, n: int) -> np.ndarray:
 
 
 def _pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list, list[str]]]:
-    """(ids, texts) of about PIECE_BYTES of text, across batches."""
+    """(rows, texts) of about PIECE_BYTES of text, across batches; a row has the columns before the text, the last one."""
     ids, texts, held = [], [], 0
     for batch in batches:
         for start in range(0, batch.num_rows, 256):
             part = batch.slice(start, 256)
-            for i, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+            for *i, t in zip(*(c.to_pylist() for c in part.columns), strict=True):
                 ids.append(i)
                 texts.append(t or "")
                 held += len(texts[-1])
@@ -145,35 +149,35 @@ def _class_ids(sums: np.ndarray) -> list[bytes]:
     return [raw[k : k + 16] for k in range(0, len(raw), 16)]
 
 
-def document_classes(docs: DataFrame, id_col: str, text_col: str, n_words: int) -> DataFrame:
-    """(doc_id, n_shingles, class)."""
+def document_classes(docs: DataFrame, id_col: str, text_col: str, n_words: int, row_key: Column | None = None) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, row_key, n_shingles, class) of each row, and (token, n): tokens that n >= COMMON classes of one piece hold. One pass over the texts."""
 
     def run(batches):
         for ids, texts in _pieces(batches):
             owner, token = shingles(texts, n_words)
-            n = np.bincount(owner, minlength=len(ids))
-            own = _class_ids(digests(owner, token, len(ids)))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(own, pa.binary())], names=["doc_id", "n_shingles", "class"])
-
-    return docs.select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "doc_id long, n_shingles long, class binary")
-
-
-def common_tokens(docs: DataFrame, text_col: str, n_words: int) -> np.ndarray:
-    """Sorted tokens that many classes of one piece hold, MAX_COMMON at most: only the order of tokens depends on them, no result."""
-
-    def run(batches):
-        for ids, texts in _pieces(batches):
-            owner, token = shingles(texts, n_words)
-            sums = digests(owner, token, len(ids))
+            n, sums = np.bincount(owner, minlength=len(ids)), digests(owner, token, len(ids))
             _, first = np.unique(sums[:, 0], return_index=True)
             keep = np.zeros(len(ids), bool)
             keep[first] = True
             found, counts = np.unique(token[keep[owner]], return_counts=True)
             on = counts >= COMMON
-            yield pa.RecordBatch.from_arrays([pa.array(found[on].astype(np.int64)), pa.array(counts[on].astype(np.int64))], names=["token", "n"])
-
-    found = docs.select(F.lit(0), text_col).mapInArrow(run, "token long, n long").groupBy("token").agg(F.sum("n").alias("n"))
-    rows = found.orderBy(F.desc("n"), "token").limit(MAX_COMMON).select("token").toArrow()
+            none = lambda k, kind: pa.nulls(k, kind)
+            own = [pa.array([i[k] for i in ids], pa.int64()) for k in (0, 1)]
+            yield pa.RecordBatch.from_arrays([*own, pa.array(n, pa.int64()), pa.array(_class_ids(sums), pa.binary()), none(len(ids), pa.int64())], names=PASS_NAMES)
+            if on.any():
+                k = int(on.sum())
+                yield pa.RecordBatch.from_arrays([none(k, pa.int64()), none(k, pa.int64()), pa.array(counts[on], pa.int64()), none(k, pa.binary()), pa.array(found[on].astype(np.int64))], names=PASS_NAMES)
+        release_memory()
+
+    key = F.lit(None).cast("long") if row_key is None else row_key
+    rows = docs.select(F.col(id_col).cast("long"), key, text_col).mapInArrow(run, "doc_id long, row_key long, n_shingles long, class binary, token long")
+    rows = materialise(rows, "classes")
+    return rows.where("token is null").drop("token"), rows.where("token is not null").select("token", F.col("n_shingles").alias("n"))
+
+
+def common_tokens(counted: DataFrame) -> np.ndarray:
+    """The MAX_COMMON most frequent tokens at most, sorted: only the order of tokens depends on them, no result."""
+    rows = counted.groupBy("token").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "token").limit(MAX_COMMON).select("token").toArrow()
     return np.sort(rows.column(0).to_numpy().astype(np.uint64))
 
 
@@ -189,6 +193,7 @@ def _unplaned(raw: bytes, width: int) -> np.ndarray:
     return out.reshape(-1).view("<u8").astype(np.uint64)
 
 
+PASS_NAMES = ["doc_id", "row_key", "n_shingles", "class", "token"]
 ROWS = "part int, piece long, kind int, owners binary, tokens binary, extra binary"
 ROW_NAMES = [x.split()[0] for x in ROWS.split(", ")]
 ROW_KINDS = [pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.binary()]
@@ -216,7 +221,7 @@ def _send(common: np.ndarray, buckets: int, n_words: int):
             where = np.searchsorted(common, token)
             known = (where < len(common)) & (common[np.minimum(where, len(common) - 1)] == token) if len(common) else np.zeros(len(token), bool)
             table = sums.astype("<u8").tobytes() + sizes.astype("<u8").tobytes()
-            rows = [(k % buckets, piece, 1, _planes(owner[known].astype(np.uint64), 2), _planes(where[known].astype(np.uint64), 3), table)]
+            rows = [(int(mixed(np.array([piece], np.uint64))[0] % np.uint64(buckets)), piece, 1, _planes(owner[known].astype(np.uint64), 2), _planes(where[known].astype(np.uint64), 3), table)]
             owner, token = owner[~known], token[~known]
             order = np.argsort(token, kind="stable")
             owner, token = owner[order].astype(np.uint64), token[order]
@@ -229,6 +234,7 @@ def _send(common: np.ndarray, buckets: int, n_words: int):
                     extra = _planes(there, 2) + sums[there.astype(np.int64), 0].astype("<u8").tobytes()
                     rows.append((b, piece, 0, _planes(short.astype(np.uint64), 2), _planes(steps, 6), extra))
             yield _rows(rows)
+        release_memory()
 
     return run
 
@@ -271,7 +277,18 @@ def _reply(key: tuple, table: pa.Table) -> pa.Table:
     return pa.Table.from_batches([_rows(out)])
 
 
-SETS = "class binary, n long, skipped long, prefix array<long>, tokens array<long>"
+SETS = "class binary, n long, skipped long, prefix array<long>, tokens array<long>, marks array<long>"
+
+
+def signatures(token: np.ndarray, cuts: np.ndarray) -> np.ndarray:
+    """(len(cuts) - 1, MARKS): parities of the tokens of each stretch by their low bits."""
+    bit = token % np.uint64(64 * MARKS)
+    out = np.zeros((len(cuts) - 1, MARKS), np.uint64)
+    for k in range(MARKS):
+        own = np.where(bit >> np.uint64(6) == k, np.uint64(1) << (bit & np.uint64(63)), np.uint64(0))
+        summed = np.concatenate([np.zeros(1, np.uint64), np.bitwise_xor.accumulate(own)]) if len(own) else np.zeros(1, np.uint64)
+        out[:, k] = summed[cuts[1:]] ^ summed[cuts[:-1]]
+    return out.view(np.int64)
 
 
 def _gather(common: np.ndarray, percent: int):
@@ -298,29 +315,29 @@ def _gather(common: np.ndarray, percent: int):
         skipped = sizes - np.diff(cuts)
         prefix = sizes - -(-percent * sizes // 100) + 1
         on = np.flatnonzero((skipped < prefix) & (sizes > 0))
-        ids = _class_ids(sums[on])
+        ids, marks = _class_ids(sums[on]), signatures(token.astype(np.uint64), cuts)
         columns = [
             pa.array(ids, pa.binary()),
             pa.array(sizes[on], pa.int64()),
             pa.array(skipped[on], pa.int64()),
             pa.array([token[cuts[d] : cuts[d] + prefix[d] - skipped[d]] for d in on], pa.list_(pa.int64())),
             pa.array([token[cuts[d] : cuts[d + 1]] for d in on], pa.list_(pa.int64())),
+            pa.array(list(marks[on]), pa.list_(pa.int64())),
         ]
-        return pa.Table.from_arrays(columns, names=["class", "n", "skipped", "prefix", "tokens"])
+        return pa.Table.from_arrays(columns, names=["class", "n", "skipped", "prefix", "tokens", "marks"])
 
     return run
 
 
-def candidate_sets(docs: DataFrame, n_tokens: int, id_col: str, text_col: str, n_words: int, percent: int) -> DataFrame:
-    """(class, n, skipped, prefix, tokens) of the classes that may have a partner."""
+def candidate_sets(docs: DataFrame, common: np.ndarray, n_tokens: int, text_col: str, n_words: int, percent: int) -> DataFrame:
+    """(class, n, skipped, prefix, tokens, marks) of the classes that may have a partner."""
     spark = docs.sparkSession
-    common = common_tokens(docs, text_col, n_words)
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n_tokens // BUCKET_TOKENS))
-    sent = docs.select(F.col(id_col).cast("long"), text_col).mapInArrow(_send(common, buckets, n_words), ROWS)
+    sent = docs.select(text_col).mapInArrow(_send(common, buckets, n_words), ROWS)
     replies = sent.groupBy("part").applyInArrow(_reply, ROWS)
     sets = replies.groupBy("piece").applyInArrow(_gather(common, percent), SETS)
     # only the first piece of a class gets its replies; other pieces with copies may send a row that lacks rare shared tokens
-    whole = sets.groupBy("class").agg(F.min_by(F.struct("n", "skipped", "prefix", "tokens"), "skipped").alias("own"))
+    whole = sets.groupBy("class").agg(F.min_by(F.struct("n", "skipped", "prefix", "tokens", "marks"), "skipped").alias("own"))
     return materialise(whole.select("class", "own.*"), "sets")
 
 
@@ -329,9 +346,15 @@ def _similar(overlap: Column, n1: Column, n2: Column, percent: int) -> Column:
 
 
 def _may_link(l: str, r: str, percent: int) -> Column:
-    """Length and position filters: what the sets can still share from the common token on, at most."""
-    n1, n2, p1, p2 = (F.col(f"{s}.{c}") for c in ("n", "pos") for s in (l, r))
-    return _similar(F.least(n1 - p1, n2 - p2), n1, n2, percent)
+    """Filters of pairs of a list: what the sets can still share from the common token on, and what their marks let them share.
+
+    Tokens of one class only are in no other set. Of the others, at least as many as marks differ are in
+    just one of the two sets. A row for several classes has no marks of its own and passes the second filter.
+    """
+    n1, n2, p1, p2, s1, s2 = (F.col(f"{s}.{c}") for c in ("n", "pos", "shared") for s in (l, r))
+    differ = sum((F.bit_count(F.col(f"{l}.m{k}").bitwiseXOR(F.col(f"{r}.m{k}"))) for k in range(MARKS)), F.lit(0))
+    most = F.when(F.col(f"{l}.one") & F.col(f"{r}.one"), F.floor((s1 + s2 - differ) / 2)).otherwise(F.least(s1, s2))
+    return _similar(F.least(n1 - p1, n2 - p2), n1, n2, percent) & _similar(most, n1, n2, percent)
 
 
 def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -342,75 +365,118 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.where(_similar(F.size(F.array_intersect("ta", "tb")), F.col("na"), F.col("nb"), percent)).select("a", "b")
 
 
+MARK_NAMES = [f"m{k}" for k in range(MARKS)]
+
+
+def _ordered(x: str, y: str) -> list[Column]:
+    return [F.least(x, y).alias("a"), F.greatest(x, y).alias("b")]
+
+
 def link_classes(sets: DataFrame, percent: int) -> DataFrame:
     """(a, b): enough links between classes to connect all that similar pairs connect."""
-    ordered = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
+    prefix = [F.col("n"), F.xxhash64("prefix").alias("h"), F.size("prefix").alias("k")]
+    heads = materialise(sets.groupBy(*prefix).agg(F.min("class").alias("head")), "heads")
+    keyed = sets.select("class", "skipped", "prefix", *prefix, (F.col("n") - F.col("skipped")).alias("shared"), *[F.get("marks", F.lit(k)).alias(m) for k, m in enumerate(MARK_NAMES)])
     # bands of size: similar sets are in the same or in neighbouring ones
-    band = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100 / percent)) + 1e-9)
-    groups = sets.groupBy("n", F.xxhash64("prefix").alias("h"), F.size("prefix").alias("k")).agg(F.min("class").alias("head"))
-    members = materialise(sets.select("class", "n", F.xxhash64("prefix").alias("h"), F.size("prefix").alias("k")).join(groups, ["n", "h", "k"]).select("class", "head"), "members")
-    entries = sets.select("class", "n", "skipped", F.posexplode("prefix").alias("at", "token"))
-    entries = entries.select("class", "n", (F.col("skipped") + F.col("at")).alias("pos"), "token", band.alias("band"))
-    heads = members.where("class = head").select("class")
-    entries = materialise(entries, "entries")
-    own = entries.join(heads, "class", "left_semi")
-
-    hubs = own.groupBy("token", "band").agg(F.min(F.struct("n", "class", "pos")).alias("hub"), F.count(F.lit(1)).alias("size"))
-    hubs = materialise(hubs.select("token", F.col("band").alias("hub_band"), "hub.*", "size"), "hubs")
-    near = hubs.select("token", F.explode(F.array("hub_band", F.col("hub_band") + 1)).alias("band"), "n", "class", "pos", "size", "hub_band").where("size > 1 or band > hub_band")
-    met = own.alias("x").join(near.alias("h"), ["token", "band"]).where(F.col("x.class") != F.col("h.class")).where(_may_link("x", "h", percent))
-    star = met.select(*ordered(F.col("x.class"), F.col("h.class")))
-    inside = members.where("class <> head").select(*ordered(F.col("class"), F.col("head")))
-    tested = materialise(star.unionByName(inside).distinct(), "pairs")
+    band = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100 / percent)) + 1e-9).alias("band")
+    own = F.when(F.col("class") == F.col("head"), F.col("prefix"))  # a group's prefix is kept once
+    members = materialise(keyed.join(heads, ["n", "h", "k"]).select("class", "head", "n", "skipped", "shared", band, *MARK_NAMES, own.alias("prefix")), "members")
+    entries = members.select("head", "n", "shared", "band", *MARK_NAMES, "skipped", F.posexplode("prefix").alias("at", "token"))
+    entries = materialise(entries.select("token", "head", "n", "shared", "band", *MARK_NAMES, (F.col("skipped") + F.col("at")).alias("pos"), F.lit(True).alias("one")), "entries")
+    members = members.drop("prefix", "skipped", "band")
+
+    # every group meets the smallest one of its lists and bands; the members of a group meet its head
+    hubs = entries.groupBy("token", "band").agg(F.min(F.struct("n", "head", "pos", "shared", "one", *MARK_NAMES)).alias("hub"), F.count(F.lit(1)).alias("size"))
+    hubs = materialise(hubs.select("token", F.col("band").alias("own_band"), "hub.*", "size"), "hubs")
+    near = hubs.withColumn("band", F.explode(F.array("own_band", F.col("own_band") + 1))).where("size > 1 or band > own_band")
+    met = entries.alias("x").join(near.alias("h"), ["token", "band"]).where(F.col("x.head") != F.col("h.head")).where(_may_link("x", "h", percent))
+    inside = members.where("class <> head").select(*_ordered("class", "head"))
+    tested = materialise(met.select(*_ordered("x.head", "h.head")).unionByName(inside).distinct(), "pairs")
     links = materialise(verify(tested, sets, percent), "links")
 
-    # lists whose classes lie in different components: those outside a list's largest component meet
-    # a few members of it, drawn anew each time; most of a large group of near copies is joined so
+    # components outside a list's largest one meet a few members of it, drawn anew each time; most of a large group of near copies is joined so
     for turn, n_hubs in enumerate(HUBS):
-        apart = _apart(entries, links)
+        apart, _ = _apart(entries, members, links, 2)
         drawn = apart.where("label = main").withColumn("draw", F.xxhash64(F.lit(turn), "class"))
-        drawn = drawn.groupBy("token", F.pmod(F.shiftrightunsigned("draw", 7), F.lit(n_hubs)).alias("slot")).agg(F.min(F.struct("draw", "class", "n", "pos")).alias("hub")).select("token", "hub.*")
+        drawn = drawn.groupBy("token", F.pmod(F.shiftrightunsigned("draw", 7), F.lit(n_hubs)).alias("slot"))
+        drawn = drawn.agg(F.min(F.struct("draw", "class", "n", "pos", "shared", "one", *MARK_NAMES)).alias("hub")).select("token", "hub.*")
         met = apart.where("label <> main").alias("x").join(drawn.alias("h"), "token").where(_may_link("x", "h", percent))
-        fresh = materialise(met.select(*ordered(F.col("x.class"), F.col("h.class"))).distinct().join(tested, ["a", "b"], "left_anti"), "pairs")
+        fresh = materialise(met.select(*_ordered("x.class", "h.class")).distinct().join(tested, ["a", "b"], "left_anti"), "pairs")
         tested = tested.unionByName(fresh)
         links = links.unionByName(materialise(verify(fresh, sets, percent), "links"))
 
-    # what is left is tested in full: all pairs of a list in different components, one of them outside the largest
-    apart = _apart(entries, links)
+    # what is left is tested in full: all pairs of groups of a list in different components, one of them outside the largest
+    apart, labelled = _apart(entries, members, links, None)
     few, all_of = apart.where("label <> main").alias("x"), apart.alias("y")
     other = (F.col("x.label") != F.col("y.label")) & ((F.col("y.label") == F.col("y.main")) | (F.col("x.class") < F.col("y.class")))
     rest = few.join(all_of, (F.col("x.token") == F.col("y.token")) & other & _may_link("x", "y", percent))
-    rest = rest.select(*ordered(F.col("x.class"), F.col("y.class"))).distinct().join(tested, ["a", "b"], "left_anti")
+    rest = materialise(rest.select(*(F.col(f"{s}.{c}").alias(f"{s}{c}") for s in "xy" for c in ("head", "label"))).distinct(), "rest")
+    for s in "xy":  # groups expand to their members in the component at hand
+        side = labelled.select(F.col("head").alias(f"{s}head"), F.col("label").alias(f"{s}label"), F.struct("class", "n", "shared", *MARK_NAMES, F.lit(0).alias("pos"), F.lit(True).alias("one")).alias(s))
+        rest = rest.join(side, [f"{s}head", f"{s}label"])
+    rest = rest.where(_may_link("x", "y", percent)).select(*_ordered("x.class", "y.class")).distinct().join(tested, ["a", "b"], "left_anti")
     return links.unionByName(materialise(verify(materialise(rest, "rest"), sets, percent), "links"))
 
 
-def _apart(entries: DataFrame, links: DataFrame) -> DataFrame:
-    """The entries of lists that hold several components, with their label and the list's main one; stored."""
-    labels = components(links).select(F.col("node").alias("class"), "label")
-    marked = materialise(entries.join(labels, "class", "left").withColumn("label", F.coalesce("label", "class")).drop("band"), "marked")
-    counts = marked.groupBy("token", "label").agg(F.count(F.lit(1)).alias("c"))
-    split = counts.groupBy("token").agg(F.max_by("label", F.struct("c", "label")).alias("main"), F.count(F.lit(1)).alias("k")).where("k > 1").select("token", "main")
-    return materialise(marked.join(materialise(split, "split"), "token"), "apart")
-
-
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n_words: int = 5, percent: int = 75) -> DataFrame:
-    """(id, n_shingles, component_id): the smallest id that links reach, itself included.
+def _apart(entries: DataFrame, members: DataFrame, links: DataFrame, rounds: int | None) -> tuple[DataFrame, DataFrame]:
+    """The entries of lists that hold several components, one for each group and component, and the members with their labels; both stored.
 
-    Two documents link when 100 * |intersection| >= percent * |union| of their shingle sets. Null, empty
-    and word-less texts have no set and link with nothing. Rows that repeat an id form one row each and
-    share their component. A null id never names a component that holds another id. An empty table
-    gives an empty result; other columns are ignored.
+    An entry has the label, its smallest class and that of the list's largest component, main. Labels of
+    an unfinished search are enough: equal ones are in one component.
     """
-    rows = materialise(document_classes(docs, id_col, text_col, n_words), "classes")
+    labels = components(links, rounds=rounds).select(F.col("node").alias("class"), "label")
+    labelled = materialise(members.join(labels, "class", "left").withColumn("label", F.coalesce("label", "class")), "labelled")
+    sizes = labelled.groupBy("label").agg(F.count(F.lit(1)).alias("size"))
+    units = labelled.groupBy("head", "label").agg(F.min(F.struct("class", *MARK_NAMES)).alias("least"), (F.count(F.lit(1)) == 1).alias("one"))
+    units = materialise(units.select("head", "label", "least.*", "one").join(sizes, "label"), "units")
+    marked = materialise(entries.select("token", "head", "n", "shared", "pos").join(units, "head"), "marked")
+    lists = marked.groupBy("token").agg(F.max(F.struct("size", "label")).alias("top"), F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high")
+    lists = materialise(lists.select("token", F.col("top.label").alias("main")), "lists")
+    return materialise(marked.drop("size").join(lists, "token"), "apart"), labelled
+
+
+def _labelled_rows(docs: DataFrame, id_col: str, text_col: str, n_words: int, percent: int, row_key: Column | None = None) -> DataFrame:
+    """(doc_id, row_key, n_shingles, label, component_id): label names a component for certain, and is null without a set."""
+    rows, counted = document_classes(docs, id_col, text_col, n_words, row_key)
     full = rows.where("n_shingles > 0")
     n_tokens = full.agg(F.sum("n_shingles")).first()[0] or 0
-    sets = candidate_sets(docs, n_tokens, id_col, text_col, n_words, percent)
+    sets = candidate_sets(docs, common_tokens(counted), n_tokens, text_col, n_words, percent)
     labels = components(link_classes(sets, percent))
     classes = full.groupBy("class").agg(F.min("doc_id").alias("least"))
     classes = materialise(classes.join(labels.select(F.col("node").alias("class"), "label"), "class", "left").withColumn("label", F.coalesce("label", "class")), "labelled")
     ids = materialise(classes.groupBy("label").agg(F.min("least").alias("component_id")), "component-ids")
-    named = materialise(classes.join(ids, "label").select("class", "component_id"), "named")
+    named = materialise(classes.join(ids, "label").select("class", "label", "component_id"), "named")
     # documents without a set join on a key of their own, so they don't meet in one task
     key = F.when(F.col("n_shingles") > 0, F.col("class")).otherwise(F.encode(F.xxhash64("doc_id").cast("string"), "UTF-8"))
-    out = rows.withColumn("class", key).join(named, "class", "left")
+    return rows.withColumn("class", key).join(named, "class", "left").drop("class")
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n_words: int = 5, percent: int = 75) -> DataFrame:
+    """(id, n_shingles, component_id): the smallest id that links reach, itself included.
+
+    Two documents link when 100 * |intersection| >= percent * |union| of their shingle sets. Null, empty
+    and word-less texts have no set and link with nothing. Rows that repeat an id form one row each and
+    share their component. A null id never names a component that holds another id. An empty table
+    gives an empty result; other columns are ignored.
+    """
+    out = _labelled_rows(docs, id_col, text_col, n_words, percent)
     return out.select(F.col("doc_id").alias(id_col), "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n_words: int = 5, percent: int = 75) -> DataFrame:
+    """One row of each component: that with the smallest id (null last), then the smallest hash of its text; all input columns.
+
+    Rows without words stay. Of rows that repeat that id and text any one stays, as nothing tells them
+    apart but other columns.
+    """
+    row_key = F.xxhash64(F.col(text_col))
+    rows = _labelled_rows(docs, id_col, text_col, n_words, percent, row_key)
+    key = lambda c: F.coalesce(c, F.lit(-(1 << 63))).alias("__id")
+    best = rows.where("label is not null").groupBy("label").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "row_key")).alias("best"))
+    chosen = best.select(key(F.col("best.doc_id")), F.col("best.row_key").alias("__row_key"), F.lit(True).alias("__has_set"))
+    rest = rows.where("label is null").select(key(F.col("doc_id")), F.col("row_key").alias("__row_key"), F.lit(False).alias("__has_set")).distinct()
+    keep = materialise(chosen.unionByName(rest), "kept-rows")
+    keys = ["__id", "__row_key"]
+    found = docs.select("*", key(F.col(id_col).cast("long")), row_key.alias("__row_key")).join(keep, keys)
+    nth = F.row_number().over(Window.partitionBy(*keys).orderBy(*keys))
+    return found.withColumn("__nth", nth).where("__nth = 1 or not __has_set").select(*docs.columns)
