@@ -26,10 +26,8 @@ def drop_common_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each group of near duplicates; documents without words stay."""
-    groups = jaccard_join.near_duplicates(docs)
-    firsts = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_id"))
-    return docs.join(firsts, docs["doc_id"].eqNullSafe(firsts["_id"]), "left_semi")
+    """One row of each group of near duplicates, that with the smallest id; documents without words stay."""
+    return jaccard_join.one_of_each(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -49,10 +47,15 @@ STAGES = [
     ("mixing", mix_sources),
     ("byte_bpe", encode),
 ]
-ORACLE_SQL = None  # the fitted model, the join's components and the random rounding aren't SQL; tests look at columns and counts of the stages only, run() isn't held against plain Python
+ORACLE_SQL = None  # the fitted model, the join's components and the random rounding aren't SQL; tests hold each stage of run() against plain Python
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of each document of the mix, a row for each copy.
+
+    Null and empty texts pass every stage but the mix, which takes no copies of documents without words.
+    Repeated rows are near duplicates of each other. An empty table gives no rows.
+    """
     docs = read(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
         docs = materialise(stage(spark, docs, sf_dir), name)
