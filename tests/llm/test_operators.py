@@ -3,6 +3,7 @@
 import base64
 import hashlib
 import io
+import math
 import random
 import re
 import struct
@@ -10,10 +11,12 @@ import zipfile
 import zlib
 from collections import Counter, defaultdict
 
+import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from pathlake.llm import bpe, exact_dedup, fingerprints, jaccard_join, licenses, line_dedup, mixing, secrets, toxicity, warc
-from pathlake.llm.components import components
+from pathlake.llm.components import components, least_reached
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, count int, h string, copies long"
 LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -67,6 +70,7 @@ def test_line_runs_are_levelled(spark):
         runs.add(fresh)
     assert {level: len(p) for level, p in runs.levels.items() if p} == {0: 1, 2: 1}
     assert sorted(r["n_docs"] for r in runs.merged().collect()) == [1] * 5 + [5]
+    assert runs.lines().count() == runs.lines().distinct().count() == 6
 
 
 def test_secrets(spark):
@@ -113,22 +117,12 @@ def test_prefix_hashes():
 
 def test_fingerprints_and_edits(spark):
     texts = [(i, t) for i, t in ((3, "alpha beta gamma delta " * 40), (1, None), (2, "x"), (5, "Ünï" * 50), (9, "alpha beta gamma delta " * 40))]
-    texts += [(20 + k, f"text number {k} " * (k + 3)) for k in range(30)]
+    texts += [(20 + k, f"text number {k} " * (k + 3)) for k in range(30)] + [(60, "long " * 40_000)]
     got = {r["doc_id"]: r for r in fingerprints.compare_with_edits(documents(spark, texts), partitions=5).collect()}
-    order = sorted(texts)
-    for k, (i, t) in enumerate(order):
-        t, after = t or "", order[(k + 1) % len(order)][1] or ""
-        half = len(t) // 2
-        edited = t[: len(t) - half] + after[:half]
-        plain = lambda s: fingerprints.fingerprint(fingerprints.window_values(fingerprints.codes(s)))
-        assert got[i]["n_chars"] == len(t) and got[i]["edited_sha256"] == hashlib.sha256(edited.encode()).hexdigest()
-        assert got[i]["fingerprint"] == plain(t) and got[i]["edited_fingerprint"] == plain(edited)
-        assert got[i]["near_next"] == pytest.approx(fingerprints.likeness(plain(t), plain(after)))
-    assert got[3]["fingerprint"] == got[9]["fingerprint"]
+    assert got[3]["fingerprint"] == got[9]["fingerprint"] and len({r["fingerprint"] for r in got.values()}) == len(texts) - 1
     assert fingerprints.compare_with_edits(documents(spark, [])).count() == 0
     (alone,) = fingerprints.compare_with_edits(documents(spark, [(1, "only one")])).collect()
     assert alone["near_next"] == 1.0
-    assert fingerprints.likeness("", "") == 1.0 and fingerprints.likeness("", plain("abc")) == 0.0
     assert fingerprints.add_fingerprints(documents(spark, ODD)).count() == len(ODD)
 
 
@@ -138,8 +132,7 @@ def test_likeness_estimates_resemblance():
     a, b = " ".join(words[:3000]), " ".join(words[1000:])
     sets = [{t[i : i + 16] for i in range(len(t) - 15)} for t in (a, b)]
     true = len(sets[0] & sets[1]) / len(sets[0] | sets[1])
-    prints = [fingerprints.fingerprint(fingerprints.window_values(fingerprints.codes(t))) for t in (a, b)]
-    assert fingerprints.likeness(*prints) == pytest.approx(true, abs=0.2)
+    assert fingerprints.resemblance(fingerprints.fingerprint(a), fingerprints.fingerprint(b)) == pytest.approx(true, abs=0.2)
 
 
 def test_toxicity(spark):
@@ -153,7 +146,7 @@ def test_toxicity(spark):
         labels.append((i, 1, int(bad)))
     docs, marks = documents(spark, texts + [(900, None), (901, "")]), spark.createDataFrame([*labels, (None, 1, 1), (5000, 1, None)], "doc_id long, quality int, toxic int")
     model = toxicity.train(docs, marks)
-    got = {r["doc_id"]: r for r in toxicity.score(docs, model, sentences=True).collect()}
+    got = {r["doc_id"]: r for r in toxicity.score(docs, model).collect()}
     aside = [i for i, _ in texts if zlib.crc32(str(i).encode()) % 4 == 2]
     truth = {i: t for i, _, t in labels}
     assert sum(got[i]["predicted"] == truth[i] for i in aside) > 0.95 * len(aside)
@@ -279,7 +272,8 @@ def test_jaccard_join_copies_in_several_pieces(spark):
     docs = spark.createDataFrame(list(enumerate(fillers)), "doc_id long, text string").coalesce(1).unionByName(spark.createDataFrame(copies, "doc_id long, text string"))
     spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # else one task reads the pieces in their order
     try:
-        sets = jaccard_join.candidate_sets(docs, 10_000, "doc_id", "text", 5, 75)
+        _, counted = jaccard_join.document_classes(docs, "doc_id", "text", 5)
+        sets = jaccard_join.candidate_sets(docs, jaccard_join.common_tokens(counted), 10_000, "text", 5, 75)
         pair = sets.where("n = 100")
         assert [(r["skipped"], len(r["tokens"]), len(r["prefix"])) for r in pair.collect()] == [(10, 90, 16)] * 2
         pair = pair.selectExpr("min(class) as a", "max(class) as b")
@@ -288,6 +282,14 @@ def test_jaccard_join_copies_in_several_pieces(spark):
         spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
 
 
+def test_one_of_each(spark):
+    a, b = " ".join(f"a{k}" for k in range(60)), " ".join(f"b{k}" for k in range(60))
+    texts = [(7, a), (7, a), (7, b), (9, a + " more"), (3, "x y"), (None, b), (None, None), (11, ""), (11, "")]
+    got = sorted(((r["doc_id"], r["text"]) for r in jaccard_join.one_of_each(documents(spark, texts)).collect()), key=str)
+    assert got == sorted([(7, a), (7, b), (3, "x y"), (None, None), (11, ""), (11, "")], key=str)
+    assert jaccard_join.one_of_each(documents(spark, [])).count() == 0
+
+
 def test_jaccard_join_odd_rows(spark, odd):
     got = jaccard_join.near_duplicates(odd)
     assert got.count() == odd.count()
@@ -296,10 +298,27 @@ def test_jaccard_join_odd_rows(spark, odd):
         assert by_id[5] == 4 == by_id[None] and by_id[10] == 9 and by_id[1] == 1 and by_id[8] == 8
 
 
-def test_components(spark):
-    edges = [(k, k + 1) for k in range(30)] + [(100, 101), (102, 101), (7, 7)]
-    got = {r["node"]: r["label"] for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
-    assert got == {k: 0 for k in range(31)} | {100: 100, 101: 100, 102: 100}
+@pytest.mark.parametrize("local_edges", [0, 1000])
+def test_components(spark, local_edges):
+    edges = spark.createDataFrame([(k, k + 1) for k in range(30)] + [(100, 101), (102, 101), (7, 7)], "a long, b long")
+    got = components(edges, local_edges=local_edges).collect()
+    assert {r["node"]: r["label"] for r in got} == {k: 0 for k in range(31)} | {100: 100, 101: 100, 102: 100} and len(got) == 34
+    partly = components(edges, rounds=1, local_edges=0).collect()
+    assert len(partly) == 34 and all((r["node"] < 100) == (r["label"] < 100) and r["label"] <= r["node"] for r in partly)
+    assert components(edges.limit(0), local_edges=local_edges).count() == 0
+
+
+def test_least_reached_equals_plain_search():
+    rng = random.Random(9)
+    for _ in range(20):
+        n, m = rng.randrange(1, 60), rng.randrange(0, 80)
+        pairs = [(rng.randrange(n), rng.randrange(n)) for _ in range(m)]
+        label = list(range(n))
+        for _ in range(n):
+            for a, b in pairs:
+                label[a] = label[b] = min(label[a], label[b])
+        u, v = (np.array([p[k] for p in pairs], int) for k in (0, 1))
+        assert least_reached(u, v, n).tolist() == label
 
 
 def test_licenses(spark):
@@ -324,6 +343,10 @@ def test_licenses(spark):
     own = licenses.compile_template("t", "one <<beginOptional>>two<<endOptional>> <<var;name=x;max=2>> three")
     ends = {s: own.match(licenses.words(s), 0) for s in ("one three", "one two three", "one a b three", "one two a b three", "one a b c d three", "one")}
     assert ends == {"one three": 2, "one two three": 3, "one a b three": 4, "one two a b three": 5, "one a b c d three": -1, "one": -1}
+    clashing = documents(spark, [(1, "x")]).withColumnRenamed("lang", "score")
+    with pytest.raises(ValueError):
+        licenses.scan_licenses(clashing, keep=("doc_id", "score"))
+    assert licenses.scan_licenses(documents(spark, ODD)).count() == len(ODD)
     for bad in ("<<beginOptional>> x", "<<endOptional>> x", "<<what>> x", "<<var;name=a;max=2>>"):
         with pytest.raises(ValueError):
             licenses.compile_template("t", bad)
@@ -380,3 +403,132 @@ def test_zip64_directory():
         warc.data_range(lambda o, n: raw[o : o + n], warc.directory(lambda o, n: raw[o : o + n], len(raw))["m"])
     with pytest.raises(ValueError):
         warc.directory(lambda o, n: b"nothing here"[o : o + n], 12)
+
+
+def as_pattern(template):
+    """A template as an ordinary regular expression over space-separated words; an independent reading of the markup."""
+    out = ""
+    for k, part in enumerate(re.split(r"<<(.*?)>>", template)):
+        if k % 2 == 0:
+            out += "".join(re.escape(w) + " " for w in re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low(part)))
+        else:
+            out += "(?:" if part == "beginOptional" else ")?" if part == "endOptional" else r"(?:\S+ ){0,%s}" % re.search(r"max=(\d+)", part)[1]
+    return re.compile(r"(?:^|(?<= ))" + out)
+
+
+def test_licenses_equal_plain_patterns(spark):
+    rng = random.Random(8)
+    texts = []
+    for label, template in licenses.TEMPLATES.items():
+        whole = re.sub(r"<<var.*?>>", "some name", re.sub(r"<<beginOptional>>|<<endOptional>>", "", template))
+        short = re.sub(r"<<var.*?>>", "", re.sub(r"<<beginOptional>>.*?<<endOptional>>", "", template))
+        words = whole.split()
+        changed = words[: len(words) // 2] + ["other"] + words[len(words) // 2 + 1 :]
+        texts += [(len(texts) + k, f"intro {rng.random()}\n{t}\nend") for k, t in enumerate((whole, short, " ".join(changed), whole.upper()))]
+    rows = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").collect()
+    texts += [(1000 + r["doc_id"], r["text"]) for r in rows]
+    got = {r["doc_id"]: r for r in licenses.scan_licenses(documents(spark, texts)).collect()}
+    patterns = {label: as_pattern(t) for label, t in licenses.TEMPLATES.items()}
+    for i, t in texts:
+        tokens = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low(t))
+        joined = "".join(w + " " for w in tokens)
+        places = [(m.start(), label) for phrase, label in licenses.PHRASES.items() for m in re.finditer(r"(?:^|(?<= ))(?=%s )" % phrase, joined)]
+        at = [joined[:p].count(" ") for p, _ in places]
+        base = {label for _, label in places}
+        more = {label for label, p in patterns.items() if p.search(joined)}
+        want = (len(tokens), len(at), min(at, default=None), max(at, default=None), ",".join(sorted(base)), ",".join(sorted(base | more)))
+        assert tuple(got[i][c] for c in ("n_words", "n_base", "first_word", "last_word", "base_labels", "labels")) == want, t[:80]
+        assert {m.split(":")[0] for m in got[i]["matches"].split(",") if m} == more
+
+
+def test_secrets_equal_plain_search(spark):
+    """Candidates, features and scores on real texts against plain Python; the forest's expression is evaluated by another engine."""
+    import duckdb
+
+    pattern = re.compile(secrets.CANDIDATE)
+    texts = [(r["doc_id"], r["text"]) for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").limit(60).collect()]
+    texts += [(9001, None), (9002, ""), (9003, 'x={"a":"Zk9Qw2Lm81xx"} token=ab12CD34ef56'), (9003, 'x={"a":"Zk9Qw2Lm81xx"} token=ab12CD34ef56')]
+    forest = secrets.train_forest(secrets.labelled_findings(spark, 400), trees=5, depth=4)
+    docs = documents(spark, texts, [None, "tests/a", "src0"])
+    scored = secrets.features(secrets.candidates(docs)).withColumn("score", F.expr(forest)).collect()
+    con = duckdb.connect()
+    wanted = []
+    for k, (i, t) in enumerate(texts):
+        path = [None, "tests/a", "src0"][k % 3] or ""
+        words = re.split(r"[\x20\x09-\x0D]+", t or "")
+        for w, word in enumerate(words):
+            found, at = list(pattern.finditer(word)), 0
+            for n, m in enumerate(found):
+                gap = word[found[n - 1].end() if n else 0 : m.start()]
+                rest = word[m.end() : found[n + 1].start() if n + 1 < len(found) else len(word)]
+                around = " ".join(words[max(0, w - 3) : w] + ([found[n - 1][0]] if n else []) + [gap, rest] + ([found[n + 1][0]] if n + 1 < len(found) else []) + words[w + 1 : w + 3])
+                v = m[0]
+                kinds = re.sub(r"[0-9]", "0", re.sub(r"[A-Z]", "A", re.sub(r"[a-z]", "a", v)))
+                uncovered = re.sub("|".join(sorted(secrets.DICTIONARY, key=lambda x: (-len(x), x))), "", v.lower())
+                size = len(v)
+                row = {"size": float(size), "transitions": sum(a != b for a, b in zip(kinds, kinds[1:])) / size, "distinct": len(set(v)) / size, "digits": sum(c.isdigit() for c in v) / size, "coverage": 1 - len(uncovered) / size, "path": float(bool(re.search(secrets.HARMLESS_PATHS, path))), "near_secret": float(bool(re.search(secrets.SECRET_WORDS, around))), "near_harmless": float(bool(re.search(secrets.HARMLESS_WORDS, around))), "hexadecimal": float(bool(re.fullmatch(r"[0-9a-fA-F]+", v)))}
+                wanted.append((i, w, v, row))
+    assert sorted((r["doc_id"], r["word"], r["value"]) for r in scored) == sorted(x[:3] for x in wanted)
+    by_key = {(r["doc_id"], r["word"], r["value"]): r for r in scored}
+    for i, w, v, row in wanted[::7]:
+        got = by_key[i, w, v]
+        assert all(got[f] == pytest.approx(row[f]) for f in secrets.FEATURES), (v, {f: (got[f], row[f]) for f in secrets.FEATURES})
+        sql = f"select {re.sub(r'([0-9.]+)D', chr(92) + '1::double', forest)} from (select {', '.join(f'{x!r}::double as {f}' for f, x in row.items())})"
+        assert con.execute(sql).fetchone()[0] == pytest.approx(got["score"])
+
+
+def test_toxicity_equals_plain_noisy_or(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    model = toxicity.train(docs, spark.read.parquet("/root/testdata/sf0.001/labels.parquet"))
+    texts = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()] + [(-1, None), (-2, ""), (-3, "...!!\n")]
+    got = {r["doc_id"]: r for r in toxicity.score(documents(spark, texts), model).collect()}
+    for i, t in texts:
+        sentences = []
+        for s in re.split(r"[.!?\n]+", t or ""):
+            words = set(re.findall(r"[^\W\d_]+", s.lower()))
+            if words:
+                z = model.bias + sum(model.weights.get(f, 0.0) for w in words for f in [w] + [w[:n] + "*" for n in (3, 4, 5) if len(w) > n])
+                sentences.append((s.strip(), 1 / (1 + math.exp(-z))))
+        total = 1 - math.prod(1 - p for _, p in sentences)
+        assert got[i]["score"] == pytest.approx(total, abs=1e-9) and got[i]["predicted"] == int(got[i]["score"] >= 0.3)
+        high = [s for s, p in sentences if p >= 0.3]
+        if got[i]["predicted"] and high:
+            assert got[i]["offending"] == high
+        elif not got[i]["predicted"]:
+            assert got[i]["offending"] == []
+
+
+def test_fingerprints_equal_plain_arithmetic(spark):
+    """Fingerprints by whole-number arithmetic, and likeness from spans found by plain comparison."""
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("abcdeé") for _ in range(5))
+    base = " ".join(word() for _ in range(80))
+    texts = [(k, " ".join(word() for _ in range(rng.randrange(0, 60)))) for k in range(12)]
+    texts += [(20, base), (21, base[:150] + "#" + base[151:]), (22, "a" * 20), (23, "a" * 5000), (24, None), (25, ""), (None, "null id"), (26, base), (26, base)]
+    got = fingerprints.compare_with_edits(documents(spark, texts), partitions=3).collect()
+
+    def plain(t):
+        points = [ord(c) + 1 for c in t]
+        whole = [sum(c * pow(b, j, p) for j, c in enumerate(points)) % p for b, p in zip(fingerprints.BASES, fingerprints.PRIMES)]
+        w, p, b = min(16, len(points)), fingerprints.PRIMES[0], fingerprints.BASES[0]
+        spans = [sum(c * pow(b, j, p) for j, c in enumerate(points[k : k + w])) % p for k in range(len(points) - w + 1)] if points else []
+        values = sorted({((h + 1) * 0x9E3779B97F4A7C15 % 2**64) >> 32 for h in spans})[:64]
+        return "".join(f"{x:08x}" for x in [len(points), *whole, *values])
+
+    order = sorted(((i, t or "") for i, t in texts), key=lambda x: (x[0] is not None, x[0] or 0, x[1]))
+    want = []
+    for k, (i, t) in enumerate(order):
+        after = order[(k + 1) % len(order)][1]
+        half = len(t) // 2
+        edited = t[: len(t) - half] + after[:half]
+        want.append((i, len(t), hashlib.sha256(edited.encode()).hexdigest(), plain(t), plain(edited)))
+    rows = sorted(got, key=lambda r: (r["doc_id"] is not None, r["doc_id"] or 0))
+    assert sorted(map(str, want)) == sorted(str(tuple(r[c] for c in ("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint"))) for r in rows)
+    by_id = {r["doc_id"]: r for r in rows}
+    for k, (i, t) in enumerate(order):
+        after = order[(k + 1) % len(order)][1]
+        near = by_id[i]["near_next"]
+        front = next((n for n in range(min(len(t), len(after))) if t[n] != after[n]), min(len(t), len(after)))
+        assert 0 <= near <= 1 and (near == 1) == (t == after or i == 26) and near >= min(0.999, front / max(1, len(t), len(after)))
+        assert by_id[i]["near_edited"] >= min(0.999, (len(t) - len(t) // 2) / max(1, len(t)))
+    assert by_id[20]["near_next"] > 0.95 and by_id[22]["near_next"] < 0.01
