@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from pathlake.store import base_dir
+from pathlake.store import base_dir, stored
 
 SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -72,8 +73,30 @@ def run_to_table(stream: DataFrame, name: str, mode: str = "append", on_batch: C
     if mode == "append":
         writer.format("parquet").option("path", f"{base}/rows").start().awaitTermination()
         return spark.read.parquet(f"{base}/rows")
-    writer.format("memory").queryName(name).start().awaitTermination()
-    return spark.table(name)
+    done: list[int] = []
+
+    def whole(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/rows-{batch_id}")
+        done.append(batch_id)
+
+    writer.foreachBatch(whole).start().awaitTermination()  # each batch writes all rows anew; the last one stays
+    return spark.read.parquet(f"{base}/rows-{done[-1]}") if done else spark.createDataFrame([], stream.schema)
+
+
+def extend_closure(reached: DataFrame, edges: DataFrame, added: DataFrame) -> DataFrame:
+    """(start, node) pairs after new edges: only what the new edges reach from pairs known before is walked, until nothing is new.
+
+    reached holds all pairs over the old edges, starts included; edges (src, dst) holds old and new ones.
+    """
+    rounds = [reached.select("start", "node")]
+    step = lambda front, over: front.join(over, F.col("node") == F.col("src")).select("start", F.col("dst").alias("node")).distinct()
+    front, over = rounds[0], added.select("src", "dst")
+    while True:
+        front = stored(step(front, over).join(reduce(DataFrame.unionByName, rounds), ["start", "node"], "left_anti"), "closure")
+        if front.isEmpty():
+            return reduce(DataFrame.unionByName, rounds)
+        rounds.append(front)
+        over = edges.select("src", "dst")
 
 
 def merge_counts(path: str) -> Callable[[DataFrame, int], None]:

@@ -4,7 +4,7 @@ import random
 
 import pytest
 
-from pathlake.lang.ast import ANY, And, AnyType, Attr, Closure, Cmp, Edge, IdIs, Lit, Not, Or, Path, TypeIs, reverse_path, split_path
+from pathlake.lang.ast import ANY, And, AnyType, Attr, Closure, Cmp, Edge, IdIs, Lit, Not, Or, TypeIs, reverse_path, split_path
 from pathlake.lang.builder import node, step
 from pathlake.lang.parser import QueryError, parse
 from pathlake.plans import optimize as opt
@@ -83,9 +83,3 @@ def test_unroll_keeps_blocks_whole():
     for r in range(3):
         own, places, atomic = opt.unroll(p, {1: r})
         assert own.k == 3 + 2 * r and places == [1, 2, 2 + 2 * r, 3 + 2 * r] and len(atomic) == (r > 0)
-
-
-def test_remote_cost_scales_visits():
-    g = lambda c, g0=20, p=0.25: g0 * (c * p + 1 - p)
-    assert g(1) == 20 and g(10) == 65
-    assert Path((AnyType(),)).k == 1

@@ -124,3 +124,115 @@ def test_entry_points():
     import __spark_entry__ as entry
 
     assert {"w1_short", "w4_closure"} <= set(entry.queries()) and set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def events_in_files(spark, rows, name):
+    """A folder of one file for each list of rows (event_id, seconds, user_id, event_type), in the order in which they come."""
+    import time
+
+    folder = f"{shared_dir(spark)}/in/{name}-{uuid.uuid4().hex}"
+    for part in rows:
+        df = spark.createDataFrame([(e, s, u, t) for e, s, u, t in part], "event_id long, s long, user_id long, event_type string")
+        df.selectExpr("event_id", "timestamp_seconds(s) as ts", "user_id", "event_type", "1.0D as value", "'{}' as props").coalesce(1).write.mode("append").parquet(folder)
+        time.sleep(1.1)  # files are read by the time they were written
+    return folder
+
+
+def test_late_rows_are_dropped_and_windows_slide(spark):
+    hour = 3600
+    folder = events_in_files(spark, [[(1, 0, 1, "a"), (2, 50 * hour, 1, "a")], [(3, 1, 1, "a"), (4, 51 * hour, 1, "a")], [(5, 200 * hour, 1, "a")]], "late")
+    stream = live.stream_table(spark, folder)  # a file for each batch
+    counts = live.run_to_table(live.live_edge_counts(stream, "1 hour"), f"t{uuid.uuid4().hex}")
+    got = sorted((int(r["start"].timestamp()) // (24 * hour), r["events"]) for r in counts.collect())
+    assert got == [(0, 1), (2, 2)]  # event 3 came after its day was closed; the last day is still open
+    sliding = live.run_to_table(live.live_edge_counts(stream, "1 hour", "1 day", "12 hours"), f"t{uuid.uuid4().hex}", "complete")
+    assert sliding.agg({"events": "sum"}).first()[0] >= 8  # every row is in two windows
+    sessions = live.run_to_table(live.session_counts(stream, "2 hours", "1 hour"), f"t{uuid.uuid4().hex}")
+    assert sorted(r["events"] for r in sessions.collect()) == [1, 2]
+
+
+def test_stream_pairs_and_counts_by_batch(spark, tmp_path):
+    folder = events_in_files(spark, [[(1, 0, 7, "view"), (2, 1000, 7, "purchase"), (3, 9000, 7, "purchase"), (4, 100, 8, "view")]], "pairs")
+    first, second = (live.stream_table(spark, folder).where(f"event_type = '{t}'") for t in ("view", "purchase"))
+    pairs = live.run_to_table(live.pair_events(first, second), f"t{uuid.uuid4().hex}")
+    assert [(r["user_id"], r["a"], r["b"]) for r in pairs.collect()] == [(7, 1, 2)]
+    live.run_to_table(live.stream_table(spark, folder), f"t{uuid.uuid4().hex}", on_batch=live.merge_counts(str(tmp_path / "counts")))
+    assert {r["event_type"]: r["events"] for r in spark.read.parquet(str(tmp_path / "counts")).collect()} == {"view": 2, "purchase": 2}
+
+
+def test_closure_grows_with_new_edges(spark):
+    old, new = [(1, 2), (2, 3), (3, 1), (5, 6)], [(3, 4), (4, 5), (6, 9), (9, 9)]
+    table = lambda rows: spark.createDataFrame(rows, "src long, dst long")
+
+    def plain(edges):
+        pairs = {(n, n) for n in range(1, 10)}
+        while True:
+            more = pairs | {(a, d) for a, b in pairs for s, d in edges if s == b}
+            if more == pairs:
+                return pairs
+            pairs = more
+
+    before = spark.createDataFrame(sorted(plain(old)), "start long, node long")
+    after = live.extend_closure(before, table(old + new), table(new)).collect()
+    assert {tuple(r) for r in after} == plain(old + new) and len(after) == len(plain(old + new))
+
+
+def test_synthetic_graph_gives_the_same_by_every_plan(spark):
+    from pathlake import experiments
+    from pathlake.operators.engine import Engine
+
+    for uniform in (False, True):
+        g = generators.synthetic_graph(spark, 3000, uniform=uniform)
+        engine = Engine(storage.store_graph(g))
+        st = engine.statistics()
+        assert sum(st.nodes.values()) == pytest.approx(3000, abs=10) and sum(n for (_, o, _, _), (n, _) in st.hops.items() if o == "out") == pytest.approx(15_000, abs=20)
+        for name, text in experiments.synthetic_texts(engine).items():
+            rows = {s: sorted(map(str, engine.run(text, s).select("n1", "n2").collect())) for s in ("dp", "forward", "reverse")}
+            assert rows["dp"] == rows["forward"] == rows["reverse"], name
+            assert rows["dp"] or name == "w3_report"
+    found = experiments.compare(engine, {"w": "(#'C:1')-[Placed]->(Order)"}, rounds=1)
+    assert experiments.speedup_table(found)[0]["query"] == "w" and found["w"]["visits"]["dp"] > 0
+    assert all(r["program_tokens"] > 5 * r["query_tokens"] for r in experiments.usability())
+
+
+def test_planner_inputs(spark, graph):
+    from pathlake.operators.engine import Engine
+    from pathlake.plans.cost import inputs_for
+    from pathlake.plans.stats import GraphStats
+
+    engine = Engine(graph, rule=partition.by_md5(4), remote_cost=10.0)
+    path = parse("(#'C:14')-[Placed]->(Order: orderstatus = 'F')").paths[0]
+    st = engine.statistics_for(path)
+    orders = spark.read.parquet(f"{SF}/orders.parquet")
+    own, share = orders.where("o_custkey = 14").count(), orders.where("o_orderstatus = 'F'").count() / orders.count()
+    remote = st.P(path.nodes[0], path.links[0], path.nodes[1])
+    x = inputs_for(path, st)
+    assert 0.6 < remote < 0.9 and x.G_right[0] == pytest.approx(own * (10 * remote + 1 - remote)) and x.F_right[0] == pytest.approx(own * share)
+    given = GraphStats.from_rows(graph, {"Customer": 10, "Order": 30}, [("Placed", "out", "Customer", "Order", 30, 0.25)])
+    assert given.with_remote_cost(10).G(*[parse("(Customer)-[Placed]->(Order)").paths[0].nodes[0], path.links[0], parse("(Order)").paths[0].nodes[0]]) == 3 * (10 * 0.25 + 0.75)
+
+
+def test_total_cost_of_a_closure_by_hand(graph):
+    """A chain node - node, a loop, and two more hops; the walk before the loop counts once over all unrollings."""
+    from pathlake.plans.optimize import optimize_closure, total_cost
+    from pathlake.plans.stats import GraphStats
+
+    path = parse("(#'O:1')<-[Placed]-(Customer){ -[Manages]->(Customer) }*-[LivesIn]->(Nation)-[InRegion]->(Region)").paths[0]
+    st = GraphStats.from_rows(graph, {"Order": 100, "Customer": 50, "Nation": 10, "Region": 2}, [("Placed", "in", "Order", "Customer", 100, 0), ("Manages", "out", "Customer", "Customer", 100, 0), ("LivesIn", "out", "Customer", "Nation", 50, 0), ("InRegion", "out", "Nation", "Region", 10, 0), ("Placed", "out", "Customer", "Order", 100, 0), ("Manages", "in", "Customer", "Customer", 100, 0), ("LivesIn", "in", "Nation", "Customer", 50, 0), ("InRegion", "in", "Region", "Nation", 10, 0)])
+    # one order, one customer of it, then 2**r people after r rounds, each with a nation and its region
+    for levels in (3, 4):
+        scost = [1 + 1 + sum(2**j for j in range(1, r + 1)) + 2**r + 2**r for r in range(levels)]
+        assert total_cost(path, Leaf(1, 5), st, levels) == sum(scost) - (levels - 1) * 2
+    choice = optimize_closure(path, st)
+    assert choice.plan == Leaf(1, 5) and choice.total == total_cost(path, Leaf(1, 5), st, 4)
+    assert optimize_closure(path, st, levels=4, total_levels=3).total == total_cost(path, Leaf(1, 5), st, 3)
+
+
+def test_time_split_reads_an_event_log(tmp_path):
+    import json
+
+    task = {"Event": "SparkListenerTaskEnd", "Task Info": {"Launch Time": 5000}, "Task Metrics": {"Executor Run Time": 900, "Shuffle Read Metrics": {"Fetch Wait Time": 200}, "Shuffle Write Metrics": {"Shuffle Write Time": 100_000_000, "Shuffle Bytes Written": 64}}}
+    (tmp_path / "log").write_text(json.dumps(task) + "\n" + json.dumps({"Event": "Other"}))
+    found = metrics.time_split(str(tmp_path / "log"))
+    assert found == {"compute_s": pytest.approx(0.6), "communication_s": pytest.approx(0.3), "share": pytest.approx(1 / 3), "exchanged_bytes": 64}
+    assert metrics.time_split(str(tmp_path / "log"), 6.0)["exchanged_bytes"] == 0
