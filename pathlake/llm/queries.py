@@ -95,7 +95,48 @@ def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan_licenses(read(spark, sf_dir, "documents"))
 
 
+OP9_SQL = f"""
+with recursive w as (select doc_id, regexp_extract_all({SQL_LOWER}, '[^\\x20\\x09-\\x0D]+') as ws from documents),
+s as (select distinct doc_id, array_to_string(ws[i:i + 4], ' ') as g from (select doc_id, ws, unnest(range(1, greatest(len(ws) - 4, 1) + 1)) as i from w where len(ws) > 0)),
+n as (select doc_id, count(*) as n from s group by doc_id),
+l as (select a.doc_id as a, b.doc_id as b from s a join s b on a.g = b.g and a.doc_id <> b.doc_id join n x on x.doc_id = a.doc_id join n y on y.doc_id = b.doc_id
+  group by a.doc_id, b.doc_id, x.n, y.n having 100 * count(*) >= 75 * (x.n + y.n - count(*))),
+r as (select doc_id, doc_id as reached from documents union select r.doc_id, l.b from r join l on r.reached = l.a)
+select d.doc_id, coalesce(n.n, 0) as n_shingles, (select min(reached) from r where r.doc_id = d.doc_id) as component_id from documents d left join n using (doc_id)
+"""
+
+
+def mix_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of op8 that SQL can say: sizes and targets."""
+    return mixing.copies(read(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", F.round("target", 4).alias("target"))
+
+
+MIX_TARGETS_SQL = """
+with d as (select doc_id, source, cast(len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')) as bigint) as size from documents),
+z as (select source, cast(sum(size) as bigint) as source_size, (row_number() over (order by source nulls last) - 1) % 3 + 1 as w from d group by source),
+c as (select *, 3.0::double * source_size as cap, 3.0::double * source_size / w as r, (select sum(size) from d)::double as whole from z),
+k as (select *, (whole - (sum(cap) over (order by r, source nulls last rows unbounded preceding) - cap)) / sum(w) over (order by r, source nulls last rows between current row and unbounded following) as level from c),
+v as (select arg_min(level, r) as level from k where level <= r)
+select doc_id, size, source_size, round(least(cap, v.level * w), 4) as target from d join c on d.source is not distinct from c.source, v
+"""
+
+
+def license_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of op10 that SQL can say: words and places of phrases."""
+    return licenses.scan_licenses(read(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels")
+
+
+LICENSE_PHRASES_SQL = f"""
+with w as (select doc_id, regexp_extract_all({SQL_LOWER}, '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') as ws from documents),
+p as (select * from (values ('cc by', 'cc-by', 2), ('general public license', 'gpl', 3), ('all rights reserved', 'reserved', 3)) t(phrase, label, k)),
+f as (select doc_id, i - 1 as place, label from (select doc_id, ws, unnest(range(1, len(ws) + 1)) as i from w where len(ws) > 0) join p on array_to_string(ws[i:i + k - 1], ' ') = phrase)
+select w.doc_id, len(ws) as n_words, count(place) as n_base, min(place) as first_word, max(place) as last_word, coalesce(string_agg(distinct label, ',' order by label), '') as base_labels
+from w left join f using (doc_id) group by w.doc_id, len(ws)
+"""
+
 QUERIES = {
+    "mix_targets": mix_targets,
+    "license_phrases": license_phrases,
     "op1_warc": op1_warc,
     "op2_exact_dedup": op2_exact_dedup,
     "op3_secrets": op3_secrets,
@@ -107,4 +148,4 @@ QUERIES = {
     "op9_jaccard_join": op9_jaccard_join,
     "op10_licenses": op10_licenses,
 }
-ORACLES = {"op1_warc": OP1_SQL, "op2_exact_dedup": OP2_SQL, "op4_line_dedup": OP4_SQL}
+ORACLES = {"op1_warc": OP1_SQL, "op2_exact_dedup": OP2_SQL, "op4_line_dedup": OP4_SQL, "op9_jaccard_join": OP9_SQL, "mix_targets": MIX_TARGETS_SQL, "license_phrases": LICENSE_PHRASES_SQL}
