@@ -26,7 +26,7 @@ from pathlake.lang.parser import parse
 from pathlake.operators.engine import Engine
 from pathlake.plans.cost import Join, Leaf, Plan, inputs_for
 from pathlake.plans.optimize import optimize_one_split
-from pathlake.sources.generators import synthetic_graph
+from pathlake.sources.generators import SIZES, synthetic_graph
 from pathlake.sources.storage import store_graph
 
 QUERIES = ("w1_short", "w2_selective", "w3_report", "w3b_two_filters", "w4_closure")
@@ -54,7 +54,7 @@ def synthetic_texts(engine: Engine) -> dict[str, str]:
         "w2_selective": f"(#'{placed['src']}')-[Placed]->(Order)-[Contains]->(LineItem)-[ShippedBy]->(#'{shipped['dst']}')",
         "w3_report": report.format(o="Order: name = 'g4', score < 2", l="LineItem"),
         "w3b_two_filters": report.format(o=f"#'{held['src']}'", l=f"#'{held['dst']}'"),
-        "w4_closure": "(#'C:1000'){ -[Manages]->(Customer) }*-[Placed]->(Order)",
+        "w4_closure": "(#'C:5'){ -[Manages]->(Customer) }*-[Placed]->(Order)",
     }
 
 
@@ -71,7 +71,9 @@ def compare(engine: Engine, texts: dict[str, str], strategies: tuple[str, ...] =
                     took[s].append(time.perf_counter() - began)
         out[name] = {s: round(sorted(t)[len(t) // 2], 3) for s, t in took.items()}
         path = parse(text).paths[0]
+        began = time.perf_counter()
         out[name]["plan"] = str(engine.plan(path))
+        out[name]["planning_s"] = round(time.perf_counter() - began, 5)
         if not path.closed:
             x = inputs_for(path, engine.statistics_for(path))
             out[name]["visits"] = {s: round(x.cost(engine.plan(path, s)), 1) for s in strategies}
@@ -145,7 +147,7 @@ def programs(nodes: int, cpus: int = 8) -> list[dict]:
         superstep.run_program(superstep.reloaded(engine.graph), path, plans["plain"])
         out.append(row | {"plain_with_load_s": round(time.perf_counter() - began, 3)})
     began = time.perf_counter()
-    reached, sent = superstep.closure_program(engine.graph, "C:1000", "Manages")
+    reached, sent = superstep.closure_program(engine.graph, "C:5", "Manages")
     return [*out, {"query": "w4_closure", "nodes": nodes, "plain_rows": reached.count(), "plain_messages": sum(sent), "plain_s": round(time.perf_counter() - began, 3)}]
 
 
@@ -161,7 +163,7 @@ def usability() -> list[dict]:
 def main(args: list[str]) -> None:
     p = argparse.ArgumentParser()
     p.add_argument("what", choices=["sizes", "workers", "split", "largest", "programs", "usability"])
-    p.add_argument("--nodes", type=int, nargs="+", default=[100_000])
+    p.add_argument("--nodes", type=int, nargs="+", default=[50 * n for n in SIZES.values()][:4])
     p.add_argument("--cpus", type=int, nargs="+", default=[8])
     x = p.parse_args(args)
     os.environ["PYTHONPATH"] = os.getcwd() + os.pathsep + os.environ.get("PYTHONPATH", "")

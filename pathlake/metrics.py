@@ -78,6 +78,21 @@ def data_messages(g: PropertyGraph, path: Path, leaf: Leaf, rule: Rule) -> DataF
     return out
 
 
+def level_record(g: PropertyGraph, path: Path, leaf: Leaf, rule: Rule) -> DataFrame:
+    """One row for each level of a walk: participants (partitions that hold a partial path to extend), candidates, pairs of
+    different partitions that exchange paths in one batch each, the remote paths, and their bytes of ids."""
+    out = []
+    for level, moved, _ in level_frames(g, path, leaf):
+        far = rule("src") != rule("dst")
+        size = F.octet_length("src") + F.octet_length("dst")
+        out.append(moved.agg(
+            F.count_distinct(rule("src")).alias("participants"), F.count(F.lit(1)).alias("candidates"),
+            F.count_distinct(F.when(far, F.struct(rule("src"), rule("dst")))).alias("messages"),
+            F.count(F.when(far, 1)).alias("remote"), F.coalesce(F.sum(F.when(far, size)), F.lit(0)).cast("long").alias("bytes"),
+        ).select(F.lit(level).alias("level"), "*"))
+    return reduce(DataFrame.unionByName, out)
+
+
 def control_messages(levels: int, parts: int, joins: int = 0) -> dict[str, int]:
     """Bounds: a request and a reply of each partition to select, two for each partition and level, one for each partition and join."""
     return {"select": 2 * parts, "traverse": 2 * parts * levels, "join": parts * joins}

@@ -17,7 +17,7 @@ from pathlake.lang.ast import TypeIs
 from pathlake.lang.parser import parse
 from pathlake.operators import partition
 from pathlake.operators.engine import Engine
-from pathlake.operators.walk import join_paths, participants, select_start
+from pathlake.operators.walk import access_path, join_paths, participants, select_start
 from pathlake.plans import optimize as opt
 from pathlake.plans.cost import CostInputs, Join, Leaf, inputs_for
 from pathlake.plans.stats import Histogram, collect_stats, degrees_for, edges_by_partition, hop_rows
@@ -48,7 +48,7 @@ def engine(spark: SparkSession, sf_dir: str) -> Engine:
     """One engine over a stored graph for each application and folder, so that edges are derived and statistics collected once."""
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _engines:
-        _engines[key] = Engine(store_graph(core_graph(spark, sf_dir)))
+        _engines[key] = Engine(store_graph(core_graph(spark, sf_dir), indexes=[("Part", "brand"), ("Order", "orderstatus")]))
     return _engines[key]
 
 
@@ -283,6 +283,29 @@ def _(spark, sf_dir):
     return metrics.control_report(graph(spark, sf_dir), parse(TWO_HOPS).paths[0], Leaf(1, 3), partition.by_md5(8), 8)
 
 
+PAIRS_AT = ["select concat('C:', o_custkey) as a, concat('O:', o_orderkey) as b from orders join customer on o_custkey = c_custkey where c_acctbal > 9000", "select concat('O:', l_orderkey) as a, id as b from lines join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey where c_acctbal > 9000 and o_totalprice > 449708"]
+RECORD = "select {k} as level, count(distinct pa) as participants, count(*) as candidates, count(distinct case when pa <> pb then pa * 8 + pb end) as messages, count(case when pa <> pb then 1 end) as remote, cast(coalesce(sum(case when pa <> pb then strlen(a) + strlen(b) end), 0) as bigint) as bytes from (select a, b, {pa} as pa, {pb} as pb from ({pairs}))"
+
+
+@query("level_record", f"with lines as ({LINES}) " + " union all ".join(RECORD.format(k=k, pa=MD5_PART.format(c="a"), pb=MD5_PART.format(c="b"), pairs=p) for k, p in enumerate(PAIRS_AT, 1)))
+def _(spark, sf_dir):
+    return metrics.level_record(graph(spark, sf_dir), parse(TWO_HOPS).paths[0], Leaf(1, 3), partition.by_md5(8))
+
+
+@query("select_by_index", "select concat('O:', o_orderkey) as n1 from orders where o_orderstatus = 'P'")
+def _(spark, sf_dir):
+    return select_start(graph(spark, sf_dir), parse("(Order: orderstatus = 'P')").paths[0].nodes[0])
+
+
+@query("access_paths", "select * from (values ('id', 'pk'), ('type', 'type'), ('indexed', 'secondary'), ('not indexed', 'scan')) t(test, access)")
+def _(spark, sf_dir):
+    e, out = engine(spark, sf_dir), []
+    for name, text in {"id": "(#'O:400')", "type": "(Supplier)", "indexed": "(Part: brand = 'Brand#11')", "not indexed": "(Part: size > 0)"}.items():
+        path = parse(text).paths[0]
+        out.append((name, access_path(e.graph, path.nodes[0], e.statistics_for(path))))
+    return spark.createDataFrame(out, "test string, access string")
+
+
 # statistics
 @query("stat_s_t", "select 'Part' as what, 200.0 * n / 2000 as s, n * 1.0 as t from (select count(*)::double as n from part) union all select 'id', 1.0, 1.0")
 def _(spark, sf_dir):

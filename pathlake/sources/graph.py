@@ -23,6 +23,7 @@ class NodeTable:
     prefix: str
     key: str | None = "key"
     indexed: frozenset[str] = frozenset()
+    indexes: dict[str, DataFrame] = field(default_factory=dict)  # attribute -> (value, id), clustered by value
 
     @cached_property
     def attrs(self) -> set[str]:
@@ -69,6 +70,11 @@ class PropertyGraph:
             keep = [F.col(c) if c in table.attrs else F.lit(None).alias(c) for c in columns]
             test = compile_test(pred, name, table.attrs, table)
             rows = table.df if test is True else table.df.where(F.lit(False) if test is False or test is None else test)
+            if (found := indexed_test(pred, table)) is not None:
+                attribute, cmp = found
+                hits = table.indexes[attribute].where(compile_test(Cmp(cmp.op, Attr("value"), cmp.right), name, {"value", "id"}, None)).select("id")
+                alone = not keep and all(isinstance(p, TypeIs) or p is cmp for p in (pred.parts if isinstance(pred, And) else (pred,)))
+                rows = hits if alone else rows.join(hits, "id", "left_semi")
             parts.append(rows.select("id", *keep))
         return _union(parts) if parts else self.spark.createDataFrame([], "id string" + "".join(f", {c} string" for c in columns))
 
@@ -112,6 +118,14 @@ class PropertyGraph:
         return _union(parts) if parts else self.spark.createDataFrame([], "frm string, eid string, to string, to_type string")
 
 
+def indexed_test(pred: Pred, table: NodeTable) -> tuple[str, Cmp] | None:
+    """A test of an indexed attribute against a value that must hold for the predicate to hold."""
+    for p in pred.parts if isinstance(pred, And) else (pred,):
+        if isinstance(p, Cmp) and isinstance(p.left, Attr) and isinstance(p.right, Lit) and p.left.name in table.indexes and p.op != "isnull":
+            return p.left.name, p
+    return None
+
+
 def _union(parts: list[DataFrame]) -> DataFrame:
     out = parts[0]
     for p in parts[1:]:

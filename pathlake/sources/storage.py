@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -20,12 +22,13 @@ def read_edges(spark: SparkSession, path: str, fmt: str, schema: str = EDGE_SCHE
     return (reader.option("mode", "FAILFAST") if fmt in ("csv", "json") else reader).format(fmt).load(path)
 
 
-def store_graph(g: PropertyGraph, folder: str | None = None) -> PropertyGraph:
+def store_graph(g: PropertyGraph, folder: str | None = None, indexes: Sequence[tuple[str, str]] = ()) -> PropertyGraph:
     """Writes every type once and returns the graph over the files: nodes clustered by id, edges in two copies clustered by either end.
 
     Rows are ranged and sorted by the column they are looked up by, so a test of it reads the row groups
     and pages that may hold it; a Bloom filter stands beside each. Nothing is computed again by queries:
-    derived ids and edges are plain columns of the files. The folder defaults to one in the shared folder.
+    derived ids and edges are plain columns of the files. indexes names (node type, attribute) pairs that get
+    a secondary index, a table of (value, id) clustered by value. The folder defaults to one in the shared folder.
     """
     folder = folder or fresh_path(g.spark, "graph")
 
@@ -34,7 +37,10 @@ def store_graph(g: PropertyGraph, folder: str | None = None) -> PropertyGraph:
         rows.write.option(f"parquet.bloom.filter.enabled#{key}", "true").parquet(f"{folder}/{name}")
         return g.spark.read.schema(df.schema).parquet(f"{folder}/{name}")
 
-    nodes = {n: NodeTable(n, put(t.df, "id", f"nodes/{n}"), t.prefix, t.key, t.indexed | {"id"}) for n, t in g.nodes.items()}
+    nodes = {}
+    for n, t in g.nodes.items():
+        own = {a: put(t.df.select(F.col(a).alias("value"), "id"), "value", f"index/{n}.{a}") for kind, a in indexes if kind == n}
+        nodes[n] = NodeTable(n, put(t.df, "id", f"nodes/{n}"), t.prefix, t.key, t.indexed | {"id"} | set(own), own)
     edges = {}
     for n, e in g.edges.items():
         out = put(e.df, "src", f"out/{n}")  # the second copy is made from the first, so what an edge is derived from is read once

@@ -140,7 +140,7 @@ def events_in_files(spark, rows, name):
 
 def test_late_rows_are_dropped_and_windows_slide(spark):
     hour = 3600
-    folder = events_in_files(spark, [[(1, 0, 1, "a"), (2, 50 * hour, 1, "a")], [(3, 1, 1, "a"), (4, 51 * hour, 1, "a")], [(5, 200 * hour, 1, "a")]], "late")
+    folder = events_in_files(spark, [[(1, 0, 1, "a"), (2, 50 * hour, 1, "a")], [(4, 51 * hour, 1, "a")], [(3, 1, 1, "a")], [(5, 200 * hour, 1, "a")]], "late")
     stream = live.stream_table(spark, folder)  # a file for each batch
     counts = live.run_to_table(live.live_edge_counts(stream, "1 hour"), f"t{uuid.uuid4().hex}")
     got = sorted((int(r["start"].timestamp()) // (24 * hour), r["events"]) for r in counts.collect())
@@ -148,11 +148,11 @@ def test_late_rows_are_dropped_and_windows_slide(spark):
     sliding = live.run_to_table(live.live_edge_counts(stream, "1 hour", "1 day", "12 hours"), f"t{uuid.uuid4().hex}", "complete")
     assert sliding.agg({"events": "sum"}).first()[0] >= 8  # every row is in two windows
     sessions = live.run_to_table(live.session_counts(stream, "2 hours", "1 hour"), f"t{uuid.uuid4().hex}")
-    assert sorted(r["events"] for r in sessions.collect()) == [1, 2]
+    assert sorted(r["events"] for r in sessions.collect()) == [1, 2]  # event 1, and events 2 and 4; that of event 5 is still open
 
 
 def test_stream_pairs_and_counts_by_batch(spark, tmp_path):
-    folder = events_in_files(spark, [[(1, 0, 7, "view"), (2, 1000, 7, "purchase"), (3, 9000, 7, "purchase"), (4, 100, 8, "view")]], "pairs")
+    folder = events_in_files(spark, [[(1, 500_000, 7, "view"), (2, 501_000, 7, "purchase"), (3, 509_000, 7, "purchase"), (4, 500_100, 8, "view")]], "pairs")
     first, second = (live.stream_table(spark, folder).where(f"event_type = '{t}'") for t in ("view", "purchase"))
     pairs = live.run_to_table(live.pair_events(first, second), f"t{uuid.uuid4().hex}")
     assert [(r["user_id"], r["a"], r["b"]) for r in pairs.collect()] == [(7, 1, 2)]
@@ -236,3 +236,45 @@ def test_time_split_reads_an_event_log(tmp_path):
     found = metrics.time_split(str(tmp_path / "log"))
     assert found == {"compute_s": pytest.approx(0.6), "communication_s": pytest.approx(0.3), "share": pytest.approx(1 / 3), "exchanged_bytes": 64}
     assert metrics.time_split(str(tmp_path / "log"), 6.0)["exchanged_bytes"] == 0
+
+
+def test_secondary_index_and_buckets(spark, graph):
+    from pathlake.operators.engine import Engine
+
+    small = storage.store_graph(graph, indexes=[("Part", "brand")])
+    both = Engine(small), Engine(graph)
+    for text in ("(Part: brand = 'Brand#11')", "(Part: brand in ('Brand#11', 'Brand#12'), size > 10)", "(Part & brand > 'Brand#5')", "(Part: brand = 'Brand#11')<-[OfPart]-(LineItem)"):
+        kept, plain = (sorted(r["n1"] for r in e.run(text, "forward").select("n1").collect()) for e in both)
+        assert kept == plain and kept, text
+    plan = both[0].run("(Part: brand = 'Brand#11')", "forward")._jdf.queryExecution().executedPlan().toString()
+    assert "EqualTo(value,Brand#11)" in plan and "ReadSchema: struct<value:string,id:string>" in plan and "retailprice" not in plan
+    both[0].register("(Part: brand = 'Brand#11')", "chosen")
+    assert spark.sql("select count(*) from chosen").first()[0] > 0
+    text = both[0].explain("(Customer)-[Placed]->(#'O:400')-[Contains]->(LineItem)")
+    assert "plan [(2->1) *2 (2->3)]" in text and "n2: S=1.0 T=1.0" in text
+
+    tables = storage.write_graph(small, "buckets", 4)
+    starts = spark.range(50).selectExpr("concat('C:', id) as id")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        hop = spark.table(tables["out"]).where("etype = 'Placed'").join(starts, spark.table(tables["out"])["src"] == starts["id"])
+        assert hop._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") == 1  # of the frontier only
+        assert hop.count() == spark.read.parquet(f"{SF}/orders.parquet").where("o_custkey < 50").count()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_selectivities_compose_and_samples_are_near(graph):
+    from pathlake.plans.stats import collect_stats
+
+    st = collect_stats(graph)
+    share = lambda text, kind: st.selectivity(parse(text).paths[0].nodes[0], kind)
+    assert share("(Order: totalprice > 1, orderstatus = 'F')", "Order") == pytest.approx(0.01)
+    assert share("(Order & !(Order: totalprice > 1))", "Order") == pytest.approx(0.9)
+    assert share("(Order & (totalprice > 1 | orderstatus = 'F'))", "Order") == pytest.approx(0.19)
+    both = parse("(Customer | Supplier)").paths[0].nodes[0]
+    assert st.S(both) == 160 and st.T(both) == 160
+    wide, hop = parse("(Customer | Supplier)-[LivesIn | BasedIn]->(Nation)").paths[0], 1.0
+    assert st.G(wide.nodes[0], wide.links[0], wide.nodes[1]) == pytest.approx(hop)
+    part = collect_stats(graph, sample=0.5)
+    assert part.hops["Contains", "out", "Order", "LineItem"][0] == pytest.approx(6000, rel=0.1)
