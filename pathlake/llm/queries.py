@@ -14,6 +14,7 @@ SQL_LOWER = f"translate(coalesce(text, ''), '{UPPER}', '{LOWER}')"
 
 
 def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every page through an archive and back; see warc.round_trip for nulls, ties and empty tables."""
     return warc.round_trip(read(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
@@ -28,6 +29,7 @@ from p left join g using (body)
 
 
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Groups of equal texts; see exact_dedup.exact_duplicates for nulls, ties, repeated rows and empty tables."""
     body = ascii_lower(F.coalesce("text", F.lit("")))
     return exact_duplicates(read(spark, sf_dir, "documents"), carry=[F.sha2(body, 256).alias("text_sha256")])
 
@@ -41,10 +43,12 @@ from n join g using (body)
 
 
 def op3_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Candidates of every document with the verdict of a forest trained on findings made by rule."""
     return secrets.scan_secrets(read(spark, sf_dir, "documents"))
 
 
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents without the lines that ten or more hold; see line_dedup.drop_frequent_lines for nulls and repeated ids."""
     out = drop_frequent_lines(read(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
 
@@ -61,16 +65,19 @@ from k left join f using (key) group by doc_id
 """
 
 def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints of every document and of its edited text; see fingerprints.compare_with_edits for nulls and ties."""
     return fingerprints.compare_with_edits(read(spark, sf_dir, "documents"))
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Scores of every document, and the sentences that made those of predicted ones; null and empty texts score 0."""
     docs = read(spark, sf_dir, "documents")
     out = toxicity.score(docs.select("doc_id", "text"), toxicity.train(docs, read(spark, sf_dir, "labels")))
     return out.select("doc_id", toxicity.held_out().alias("held_out"), "score", "predicted", "offending")
 
 
 def op7_bpe(spark: SparkSession, sf_dir: str, docs: DataFrame | None = None) -> DataFrame:
+    """Digests of every document's token ids and of what they decode to; null counts as empty, repeated rows repeat."""
     from pathlake import _tokenizer_assets
 
     docs = (read(spark, sf_dir, "documents") if docs is None else docs).select("doc_id", "text")
@@ -84,14 +91,17 @@ def op7_bpe(spark: SparkSession, sf_dir: str, docs: DataFrame | None = None) ->
 
 
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the mix takes of every document; see mixing.copies for nulls, repeated rows and empty tables."""
     return mixing.copies(read(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of near duplicates; see jaccard_join.near_duplicates for nulls, repeated ids and empty tables."""
     return jaccard_join.near_duplicates(read(spark, sf_dir, "documents"))
 
 
 def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words, phrases and licences of every document; null counts as empty, repeated rows repeat."""
     return licenses.scan_licenses(read(spark, sf_dir, "documents"))
 
 

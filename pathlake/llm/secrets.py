@@ -145,7 +145,12 @@ def _tree_sql(text: str) -> str:
 
 
 def scan_secrets(docs: DataFrame, findings: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text", path_col: str = "source", threshold: float = 0.5) -> DataFrame:
-    """One row for each candidate: id, word (its number), value, score (0 to 1) and secret, whether the forest keeps it."""
+    """One row for each candidate: id, word (its number), value, score (0 to 1) and secret, whether the forest keeps it.
+
+    Null and empty texts have no candidates, a null path counts as empty, a null id stays null; repeated
+    rows repeat their findings. Whole texts are searched, however long; other columns are ignored, those
+    with inner names included. An empty table gives an empty result.
+    """
     forest = train_forest(labelled_findings(docs.sparkSession) if findings is None else findings)
     rows = features(candidates(docs, id_col, text_col, path_col)).withColumn("score", F.expr(forest))
     return rows.select(id_col, "word", "value", "score", (F.col("score") >= threshold).alias("secret"))
