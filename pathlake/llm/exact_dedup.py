@@ -1,8 +1,8 @@
 """Exact duplicates by progressive refinement: length, then a hash of the prefix, then a hash of the whole.
 
 Each level only looks at rows that some other row still matches. What survives a level is kept as a
-bitmap over 2**bits hash slots, so the broadcast has a fixed size whatever the input, and no text is
-ever shuffled: a slot collision costs one needless hash and changes no result.
+bitmap over 2**bits hash slots, some sixteen for each row up to 2**MOST_BITS, so the broadcast is bounded
+whatever the input, and no text is ever shuffled: a slot collision costs one needless hash and changes no result.
 """
 
 from __future__ import annotations
@@ -14,7 +14,11 @@ from pyspark.sql import functions as F
 
 from pathlake.llm.common import ascii_lower, materialise
 
-BUCKET_BITS = 32768  # bits in one bitmap row, fixed by Spark's bitmap functions
+MOST_BITS = 30  # 128 MB at most; beyond some 10**9 rows more of them share slots and are hashed in vain
+
+
+def slot_bits(rows: int) -> int:
+    return min(MOST_BITS, max(16, (16 * rows).bit_length()))
 
 
 def _slot(bits: int, *keys: Column) -> Column:
@@ -51,7 +55,7 @@ def exact_duplicates(
     text_col: str = "text",
     carry: Sequence[Column] = (),
     prefix_chars: int = 256,
-    bits: int = 23,
+    bits: int | None = None,
 ) -> DataFrame:
     """One row per input row: id, the carried columns, keep_id, group_size and kept.
 
@@ -60,6 +64,7 @@ def exact_duplicates(
     all count in group_size and are all kept if their id wins. An empty table gives an empty result;
     other columns of the input are ignored.
     """
+    bits = slot_bits(docs.count()) if bits is None else bits
     body = F.coalesce(F.col(text_col), F.lit(""))
     base = docs.select(F.col(id_col).alias("_id"), body.alias("_text"), F.octet_length(body).alias("_len"), *carry)
     text, length = F.col("_text"), F.col("_len")

@@ -43,6 +43,8 @@ def low(t):
 
 def test_exact_duplicates(spark, odd):
     got = exact_dedup.exact_duplicates(odd, prefix_chars=4, bits=6).collect()
+    assert sorted(map(str, got)) == sorted(map(str, exact_dedup.exact_duplicates(odd).collect()))
+    assert [exact_dedup.slot_bits(n) for n in (0, 10_000, 10**6, 10**12)] == [16, 18, 24, 30]
     texts = [(r["doc_id"], low(r["text"])) for r in odd.collect()]
     groups = defaultdict(list)
     for i, t in texts:
