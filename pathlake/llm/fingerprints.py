@@ -139,16 +139,17 @@ def fingerprint(text: str) -> str:
 
 
 def resemblance(a: str | bytes, b: str | bytes, k: int = SKETCH) -> float:
-    """Estimated resemblance of two texts from their fingerprints alone: 1 for equal ones."""
+    """Estimated resemblance of two texts from their fingerprints alone: that of their spans times the ratio of lengths; 1 for equal ones."""
     if a == b:
         return 1.0
-    x, y = (np.frombuffer(bytes.fromhex(s) if isinstance(s, str) else s, ">u4")[3:] for s in (a, b))
+    x, y = (np.frombuffer(bytes.fromhex(s) if isinstance(s, str) else s, ">u4") for s in (a, b))
+    sizes, x, y = sorted([int(x[0]), int(y[0])]), x[3:], y[3:]
     if not len(x) or not len(y):
         return 0.0
     both = np.sort(np.concatenate([x, y]))  # what both hold stands there twice
     twice = both[1:][both[1:] == both[:-1]]
     smallest = both[np.concatenate([[True], both[1:] != both[:-1]])][:k]
-    return min(0.999, float(np.searchsorted(twice, smallest[-1], "right") / len(smallest)))  # other texts may have equal sketches
+    return min(0.999, sizes[0] / sizes[1] * float(np.searchsorted(twice, smallest[-1], "right") / len(smallest)))  # other texts may have equal sketches
 
 
 def common_share(a: Document, b: Document) -> float:
