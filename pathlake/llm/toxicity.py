@@ -80,7 +80,9 @@ def held_out(id_col: str = "doc_id") -> F.Column:
 
 
 def _features(texts: list[str]) -> list[list[list[str]]]:
-    return [[sorted(w) for s in SENTENCE.split(t.lower()) if (w := set(WORD.findall(s)))] for t in texts]
+    """The distinct words of each sentence of each text; equal words are one string in memory."""
+    pool: dict[str, str] = {}
+    return [[sorted({pool.setdefault(x, x) for x in w}) for s in SENTENCE.split(t.lower()) if (w := WORD.findall(s))] for t in texts]
 
 
 def fit(texts: list[str], labels: list[int], max_features: int = MAX_FEATURES, rounds: int = 150, l2: float = 1e-4) -> Model:
@@ -146,7 +148,10 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     rows = texts.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.max("toxic").alias("toxic"))
     found = sorted(rows.toLocalIterator(), key=lambda r: r["doc_id"])
-    return fit([r["text"] for r in found], [int(r["toxic"]) for r in found])
+    model = fit([r["text"] for r in found], [int(r["toxic"]) for r in found])
+    del found
+    release_memory()
+    return model
 
 
 def score_of(text: F.Column, model: Model) -> F.Column:
