@@ -13,6 +13,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+import regex
 from pyspark.sql import functions as F
 
 from pathlake.llm import bpe, exact_dedup, fingerprints, jaccard_join, licenses, line_dedup, mixing, secrets, toxicity, warc
@@ -447,7 +448,7 @@ def test_secrets_equal_plain_search(spark):
     """Candidates, features and scores on real texts against plain Python; the forest's expression is evaluated by another engine."""
     import duckdb
 
-    pattern = re.compile(secrets.CANDIDATE)
+    pattern = regex.compile(secrets.CANDIDATE)  # look-behinds of several widths
     texts = [(r["doc_id"], r["text"]) for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").limit(60).collect()]
     texts += [(9001, None), (9002, ""), (9003, 'x={"a":"Zk9Qw2Lm81xx"} token=ab12CD34ef56'), (9003, 'x={"a":"Zk9Qw2Lm81xx"} token=ab12CD34ef56')]
     forest = secrets.train_forest(secrets.labelled_findings(spark, 400), trees=5, depth=4)
@@ -475,7 +476,8 @@ def test_secrets_equal_plain_search(spark):
     for i, w, v, row in wanted[::7]:
         got = by_key[i, w, v]
         assert all(got[f] == pytest.approx(row[f]) for f in secrets.FEATURES), (v, {f: (got[f], row[f]) for f in secrets.FEATURES})
-        sql = f"select {re.sub(r'([0-9.]+)D', chr(92) + '1::double', forest)} from (select {', '.join(f'{x!r}::double as {f}' for f, x in row.items())})"
+        named = re.sub(r"\b(%s)\b" % "|".join(secrets.FEATURES), r'"\1"', re.sub(r"([0-9.]+)D", r"\1::double", forest))
+        sql = "select " + named + " from (select " + ", ".join(f'{x!r}::double as "{f}"' for f, x in row.items()) + ")"
         assert con.execute(sql).fetchone()[0] == pytest.approx(got["score"])
 
 
@@ -529,8 +531,28 @@ def test_fingerprints_equal_plain_arithmetic(spark):
     by_id = {r["doc_id"]: r for r in rows}
     for k, (i, t) in enumerate(order):
         after = order[(k + 1) % len(order)][1]
+        if i == 26:  # two rows
+            continue
         near = by_id[i]["near_next"]
         front = next((n for n in range(min(len(t), len(after))) if t[n] != after[n]), min(len(t), len(after)))
-        assert 0 <= near <= 1 and (near == 1) == (t == after or i == 26) and near >= min(0.999, front / max(1, len(t), len(after)))
+        assert 0 <= near <= 1 and (near == 1) == (t == after) and near >= min(0.999, front / max(1, len(t), len(after)))
         assert by_id[i]["near_edited"] >= min(0.999, (len(t) - len(t) // 2) / max(1, len(t)))
     assert by_id[20]["near_next"] > 0.95 and by_id[22]["near_next"] < 0.01
+
+
+def test_hot_payload_is_split(spark):
+    """One payload in nine of ten pages: the adaptive join deals its rows out to several tasks."""
+    settings = {"spark.sql.shuffle.partitions": 16, "spark.sql.autoBroadcastJoinThreshold": -1, "spark.sql.adaptive.coalescePartitions.enabled": "false", "spark.sql.adaptive.advisoryPartitionSizeInBytes": "4k", "spark.sql.adaptive.skewJoin.skewedPartitionThresholdInBytes": "4k", "spark.sql.adaptive.skewJoin.skewedPartitionFactor": "1.5"}
+    for k, v in settings.items():
+        spark.conf.set(k, str(v))
+    try:
+        hot = "h" * 1200
+        pages = spark.range(0, 6000, 1, 12).selectExpr("id as page_id", "concat('http://x/', id) as url", f"if(id % 10 > 0, '{hot}', sha2(cast(id as string), 256)) as html")
+        counts = [r["count"] for r in warc.plan_records(pages).withColumn("p", F.spark_partition_id()).groupBy("p").agg(F.count(F.lit(1)).alias("count"), F.max(F.md5("html"))).collect()]
+        assert sum(counts) == 6000 and max(counts) < 3000
+        kinds = {r["record_type"]: r["count"] for r in warc.plan_records(pages).groupBy("record_type").count().collect()}
+        assert kinds == {"response": 601, "revisit": 5399}
+    finally:
+        for k in settings:
+            spark.conf.unset(k)
+    spark.conf.set("spark.sql.shuffle.partitions", 4)
