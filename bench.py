@@ -41,9 +41,9 @@ def main() -> None:
     planned, gains, visits = 0.0, {}, {}
     texts = {n: workloads.text(n, SF_DIR) for n in NAMES}
     found = experiments.compare(engine, {n: t for n, t in texts.items() if n != "w3c_recursive"})
-    found |= experiments.compare(engine, {"w3c_recursive": texts["w3c_recursive"]}, ("dp", "one_split", "forward"))
+    found |= experiments.compare(engine, {"w3c_recursive": texts["w3c_recursive"]}, ("dp", "one_split", "forward", "plain"))
     for name, row in found.items():
-        took |= {f"{name}:{s}": row[s] for s in ("dp", "one_split", "forward") if s in row}
+        took |= {f"{name}:{s}": row[s] for s in ("dp", "one_split", "forward", "plain") if s in row}
         planned, gains[name] = planned + row["dp"], row["speedup"]
     for name in ("w1_short", "w3b_two_filters"):
         path = parse(texts[name]).paths[0]
@@ -51,7 +51,7 @@ def main() -> None:
     large = experiments.resident_engine(spark, NODES)
     grown = experiments.compare(large, {k: t for k, t in experiments.synthetic_texts(large).items() if k in ("w1_short", "w2_selective", "w3b_two_filters")})
     for name, row in grown.items():
-        took |= {f"generated {name}:{s}": row[s] for s in ("dp", "forward")}
+        took |= {f"generated {name}:{s}": row[s] for s in ("dp", "forward", "plain")}
         gains[f"generated {name}"] = row["speedup"]
     try:
         from importlib.util import find_spec

@@ -58,8 +58,12 @@ def synthetic_texts(engine: Engine) -> dict[str, str]:
     }
 
 
-def compare(engine: Engine, texts: dict[str, str], strategies: tuple[str, ...] = ("dp", "forward"), rounds: int = 3) -> dict[str, dict]:
-    """Seconds (median), plan and estimated visits of each query by each strategy; strategies take turns."""
+def compare(engine: Engine, texts: dict[str, str], strategies: tuple[str, ...] = ("dp", "forward", "plain"), rounds: int = 3) -> dict[str, dict]:
+    """Seconds (median), plan and estimated visits of each query by each strategy; strategies take turns.
+
+    speedup is over the plain walk, which visits all neighbours before their test; over_forward is over
+    the same order with the tests of ids pushed into the file scans, which a column store does anyway.
+    """
     out: dict[str, dict] = {}
     for name, text in texts.items():
         took: dict[str, list[float]] = {s: [] for s in strategies}
@@ -76,8 +80,8 @@ def compare(engine: Engine, texts: dict[str, str], strategies: tuple[str, ...] =
         out[name]["planning_s"] = round(time.perf_counter() - began, 5)
         if not path.closed:
             x = inputs_for(path, engine.statistics_for(path))
-            out[name]["visits"] = {s: round(x.cost(engine.plan(path, s)), 1) for s in strategies}
-        out[name]["speedup"] = round(out[name]["forward"] / out[name]["dp"], 2)
+            out[name]["visits"] = {s: round(x.cost(engine.plan(path, s)), 1) for s in strategies if s != "plain"}
+        out[name] |= {"speedup": round(out[name]["plain"] / out[name]["dp"], 2), "over_forward": round(out[name]["forward"] / out[name]["dp"], 2)}
     return out
 
 

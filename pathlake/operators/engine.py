@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from pathlake.lang.ast import Closure, IdIs, Path, Query
+from pathlake.lang.ast import AnyType, Closure, Edge, IdIs, Path, Query
 from pathlake.lang.parser import parse, parse_regular
 from pathlake.operators.reach import reach
 from pathlake.operators.walk import FEW, closure_steps, columns_in_order, join_paths, resident, select_start, step
@@ -18,6 +18,8 @@ from pathlake.operators.partition import Rule
 from pathlake.plans.stats import GraphStats, Histogram, collect_stats, degrees_for, tested_attributes
 from pathlake.sources.graph import PropertyGraph
 
+MANY_EDGES = 2_000_000
+
 
 @dataclass
 class Engine:
@@ -69,9 +71,14 @@ class Engine:
         """n1..nk of each match, h<i> for the rounds of a closure that ends at node i, and e<i> for edges on request.
 
         With several alternatives the result is (start, end, hops, path) without repeats, as they differ
-        in width; two paths are the same if their nodes and edges are.
+        in width; two paths are the same if their nodes and edges are. strategy plain is the walk without
+        an optimizer: forwards, visiting every neighbour of the frontier before its test; forward has the
+        same order, but tests of ids reach the scans.
         """
         paths = self.query(q).paths
+        if strategy == "plain":
+            (path,) = paths
+            return self.leaf(path, Leaf(1, path.k), mode, edges, plain=True)
         if len(paths) == 1:
             return self.run_plan(paths[0], self.plan(paths[0], strategy), mode, edges)
         parts = [self.narrow(p, self.run_plan(p, self.plan(p, strategy), mode, edges=True)) for p in paths]
@@ -122,41 +129,51 @@ class Engine:
             return join_paths(left, right, f"n{plan.at}", strategy)
         return self.leaf(path, plan, mode, edges)
 
-    def leaf(self, path: Path, plan: Leaf, mode: str = "paths", edges: bool = False) -> DataFrame:
+    def many_edges(self, edge: Edge, types: set[str]) -> bool:
+        """Whether an edge test covers so many edges that a lookup of few ids is cheaper than a scan; no without statistics."""
+        if self.stats is None:
+            return False
+        names = {h[0] for h in self.graph.hops(edge.pred, edge.direction, types, set(self.graph.nodes))}
+        return sum(n for (name, orient, _, _), (n, _) in self.stats.hops.items() if name in names and orient == "out") >= MANY_EDGES
+
+    def leaf(self, path: Path, plan: Leaf, mode: str = "paths", edges: bool = False, plain: bool = False) -> DataFrame:
         g, here = self.graph, plan.start
         rows, types = select_start(g, path.nodes[here - 1], here), g.node_types(path.nodes[here - 1])
         way = 1 if plan.start < plan.end else -1
-        # a walk from an id knows the ids it stands at, for as long as these are few
+        # a walk from an id stands at few ids for a while; where many edges lie ahead, the scan is asked for those ids
         frontier = [path.nodes[here - 1].id] if isinstance(path.nodes[here - 1], IdIs) else None
+        narrow = frontier is not None
         while here != plan.end:
             there = here + way
             link = path.links[min(here, there) - 1]
             if isinstance(link, Closure):
                 end = max(here, there)
                 entry = path.nodes[end - 2]
-                rows, types = closure_steps(g, rows, f"n{here}", f"n{there}", types, link, entry, way < 0, mode, self.max_rounds, f"h{end}", f"p{end}" if edges else None)
+                rows, types = closure_steps(g, rows, f"n{here}", f"n{there}", types, link, entry, way < 0, mode, self.max_rounds, f"h{end}", f"p{end}" if edges else None, lookups=self.many_edges(link.body[0][0], types))
                 if edges and mode == "paths" and way < 0:
                     # walked backwards the trail ends with the entry: turn it round and put the block's last node at its end
                     turned = F.reverse(F.slice(f"p{end}", 1, F.greatest(F.size(f"p{end}") - 1, F.lit(0))))
                     rows = rows.withColumn(f"p{end}", F.when(F.col(f"h{end}") > 0, F.concat(turned, F.array(f"n{end}"))).otherwise(F.col(f"p{end}")))
-                frontier = None
+                frontier, narrow = None, False
             else:
                 edge, target = (link if way > 0 else link.flipped()), path.nodes[there - 1]
-                rows, types = step(g, rows, f"n{here}", types, edge, target, f"n{there}", f"e{max(here, there)}" if edges else None, frontier)
-                if frontier is not None and there != plan.end:
-                    rows, frontier = (rows, [target.id]) if isinstance(target, IdIs) else resident(rows, f"n{there}")
+                if frontier is None and narrow and self.many_edges(edge, types):
+                    rows, frontier = resident(rows, f"n{here}")
+                    narrow = frontier is not None
+                rows, types = step(g, rows, f"n{here}", types, edge, target, f"n{there}", f"e{max(here, there)}" if edges else None, frontier, Observation() if plain else None)
+                frontier = [target.id] if isinstance(target, IdIs) and not plain else None
             here = there
         return rows
 
     def reach(self, text: str, first_match: bool = False) -> DataFrame:
         """(n1, n2, hops): pairs of nodes that a matching path joins, by automaton; groups and closures may be nested in any way."""
-        return reach(self.graph, compile_query(parse_regular(text)), self.max_rounds, first_match)
+        return reach(self.graph, compile_query(parse_regular(text)), self.max_rounds, first_match, self.many_edges(Edge(AnyType()), set(self.graph.nodes)))
 
     def exists(self, q: Query | str, strategy: str = "dp") -> bool:
         """Whether anything matches. A closure is searched round by round and no further than the first match."""
         q = self.query(q)
         for path in q.paths:
-            found = reach(self.graph, compile_query(path), self.max_rounds, first_match=True) if path.closed else self.run(Query((path,)), strategy, mode="endpoints")
+            found = reach(self.graph, compile_query(path), self.max_rounds, True, self.many_edges(Edge(AnyType()), set(self.graph.nodes))) if path.closed else self.run(Query((path,)), strategy, mode="endpoints")
             if not found.limit(1).isEmpty():
                 return True
         return False

@@ -26,11 +26,11 @@ def transitions(a: Automaton) -> dict[int, list[tuple[Edge, Pred, int]]]:
     return {s: [(e.what, n.what, to) for e, m in own if e.kind == "edge" for n, to in a.steps[m]] for s, own in enumerate(a.steps)}
 
 
-def reach(g: PropertyGraph, a: Automaton, max_rounds: int | None = None, first_match: bool = False) -> DataFrame:
+def reach(g: PropertyGraph, a: Automaton, max_rounds: int | None = None, first_match: bool = False, lookups: bool = True) -> DataFrame:
     """(n1, n2, hops): each pair of nodes that an accepted path joins, and the fewest edges of one.
 
     first_match stops as soon as a round holds an accepted pair. A search that is still open after
-    max_rounds is an error. A query whose first nodes match nothing gives no rows.
+    max_rounds is an error. lookups asks the edge scans for the ids of a small frontier. A query whose first nodes match nothing gives no rows.
     """
     ways, types = transitions(a), {}
     starts = []
@@ -47,7 +47,7 @@ def reach(g: PropertyGraph, a: Automaton, max_rounds: int | None = None, first_m
     while True:
         if first_match and not rounds[-1].where(accepted).isEmpty():
             break
-        few_rows, few = resident(front, "n2")
+        few_rows, few = resident(front, "n2") if lookups else (front, None)
         moved, after = [], set()
         for state in sorted(now):
             for edge, pred, to in ways[state]:

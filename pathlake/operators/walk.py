@@ -9,7 +9,7 @@ from __future__ import annotations
 from collections.abc import Iterable
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from pathlake.lang.ast import AnyType, Closure, Edge, IdIs, Pred
@@ -52,14 +52,17 @@ def node_filter(g: PropertyGraph, rows: DataFrame, column: str, pred: Pred, type
     return rows.join(matching, F.col(column) == F.col("_match"), "left_semi")
 
 
-def step(g: PropertyGraph, rows: DataFrame, column: str, from_types: set[str], edge: Edge, pred: Pred, to: str, keep_edge: str | None = None, frontier: list[str] | None = None) -> tuple[DataFrame, set[str]]:
+def step(g: PropertyGraph, rows: DataFrame, column: str, from_types: set[str], edge: Edge, pred: Pred, to: str, keep_edge: str | None = None, frontier: list[str] | None = None, visits: Observation | None = None) -> tuple[DataFrame, set[str]]:
     """One hop from the node in a column to a new column. Partial paths without a matching edge vanish in the join.
 
     frontier lists the ids in the column where they are known to be few: the edge scan then reads these only.
+    An id test of the target reaches the scan too. With visits, every neighbour is visited and counted
+    before the node test, as in a plain walk.
     """
     hops = g.hops(edge.pred, edge.direction, from_types, g.node_types(pred))
-    adjacency = g.adjacency(edge.pred, hops, frontier, [pred.id] if isinstance(pred, IdIs) else None)
+    adjacency = g.adjacency(edge.pred, hops, frontier, [pred.id] if isinstance(pred, IdIs) and visits is None else None)
     out = rows.join(adjacency, F.col(column) == F.col("frm"))
+    out = out if visits is None else out.observe(visits, F.count(F.lit(1)).alias("visits"))
     kept = [F.col(c) for c in rows.columns] + [F.col("to").alias(to)] + ([F.col("eid").alias(keep_edge)] if keep_edge else [])
     types = {h[3] for h in hops}
     return node_filter(g, out.select(*kept), to, pred, types), types
@@ -77,7 +80,7 @@ def resident(rows: DataFrame, column: str) -> tuple[DataFrame, list[str] | None]
     return F.broadcast(local), sorted({r[column] for r in found if r[column] is not None})
 
 
-def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, types: set[str], block: Closure, entry: Pred, backward: bool, mode: str, max_rounds: int | None, hops: str | None, trail: str | None, partial: bool = False) -> tuple[DataFrame, set[str]]:
+def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, types: set[str], block: Closure, entry: Pred, backward: bool, mode: str, max_rounds: int | None, hops: str | None, trail: str | None, partial: bool = False, lookups: bool = False) -> tuple[DataFrame, set[str]]:
     """Walks a closure from the node in column here to a new column there.
 
     Forward, here is the entry and there the last node of the block. Backward, here is the last node and
@@ -119,7 +122,7 @@ def closure_steps(g: PropertyGraph, rows: DataFrame, here: str, there: str, type
     while open_still and (max_rounds is None or rounds < max_rounds):
         rounds += 1
         moved, now = state, reached
-        moved, few = resident(moved, "_cur")
+        moved, few = resident(moved, "_cur") if lookups else (moved, None)
         order = range(len(body) - 1, -1, -1) if backward else range(len(body))
         open_ends = None
         for k in order:

@@ -68,7 +68,7 @@ for _name in workloads.NAMES:
     for _suffix, _strategy in (("", "dp"), ("_fwd", "forward"), ("_rev", "reverse")):
         query(_name + _suffix, _sql)(_workload(_name, _strategy))
 for _name in ("w1_short", "w3b_two_filters", "w3c_recursive"):
-    for _strategy in ("linear", "one_split", "naive"):
+    for _strategy in ("linear", "one_split", "naive", "plain"):
         query(f"{_name}_{_strategy}", flat_sql(workloads.text(_name, AT)))(_workload(_name, _strategy))
 
 # the query language, construct by construct

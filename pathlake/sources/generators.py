@@ -125,14 +125,15 @@ def quick_rmat(spark: SparkSession, n: int, src_nodes: int, dst_nodes: int, tag:
     A level's quadrant is drawn from six bits of a 64-bit hash, so its probabilities are 64ths of 1: 36,
     13, 12 and 3. All levels are one flat expression of generated code.
     """
-    words = [F.xxhash64("id", F.lit(tag), F.lit(seed), F.lit(k)) for k in range(-(-levels // 10))]
+    hashes = [F.xxhash64("id", F.lit(tag), F.lit(seed), F.lit(k)).alias(f"w{k}") for k in range(-(-levels // 10))]
     src = dst = F.lit(0).cast("long")
+    reaches = lambda v, least: F.shiftright(v + (64 - least), 6)  # noqa: E731  1 from least to 63, else 0
     for i in range(levels):
-        v = F.shiftrightunsigned(words[i // 10], 6 * (i % 10)).bitwiseAND(F.lit(63))
-        src = src + F.when(v >= 49, F.lit(1 << (levels - 1 - i))).otherwise(F.lit(0))
-        dst = dst + F.when(((v >= 36) & (v < 49)) | (v >= 61), F.lit(1 << (levels - 1 - i))).otherwise(F.lit(0))
+        v = F.shiftrightunsigned(f"w{i // 10}", 6 * (i % 10)).bitwiseAND(F.lit(63))
+        src = src + F.shiftleft(reaches(v, 49), levels - 1 - i)
+        dst = dst + F.shiftleft(reaches(v, 36) - reaches(v, 49) + reaches(v, 61), levels - 1 - i)
     fit = lambda c, size: F.shiftright(c * F.lit(size), levels)
-    return spark.range(n).select("id", fit(src, src_nodes).alias("src"), fit(dst, dst_nodes).alias("dst"))
+    return spark.range(n).select("id", *hashes).select("id", fit(src, src_nodes).alias("src"), fit(dst, dst_nodes).alias("dst"))
 
 
 def synthetic_graph(spark: SparkSession, nodes: int, degree: int = 5, uniform: bool = False, seed: int = 42) -> PropertyGraph:

@@ -56,7 +56,7 @@ def test_every_plan_gives_the_same_paths(engine, text):
     plans = enumerate_simple(path.k) + ([Join(2, Leaf(2, 1), Leaf(2, path.k))] if path.k > 2 else [])
     for plan in plans:
         assert rows(engine.run_plan(path, plan), path.k) == wanted, plan
-    for strategy in ("dp", "linear", "one_split"):
+    for strategy in ("dp", "linear", "one_split", "plain"):
         assert rows(engine.run(text, strategy), path.k) == wanted
     got, sent = run_program(engine.graph, path, Leaf(1, path.k))
     assert rows(got, path.k) == wanted and sent >= 0
@@ -131,8 +131,10 @@ def test_stored_graph_gives_the_same(engine):
             assert rows(kept.run_plan(path, plan), path.k) == brute_paths(NODES, EDGES, path)
 
 
-def test_small_frontiers_become_filters_of_the_scan(engine):
+def test_small_frontiers_become_filters_of_the_scan(engine, monkeypatch):
+    monkeypatch.setattr("pathlake.operators.engine.MANY_EDGES", 1)
     kept = Engine(store_graph(engine.graph))
+    kept.statistics()
     plan = kept.run("(#'p:ana')-[Friend]-(Person)-[Tag]->(Photo)", "forward")._jdf.queryExecution().executedPlan().toString()
     assert "In(src, [p:ben,p:dee])" in plan and "SortMergeJoin" not in plan
     plan = kept.run("(Person)-[Manages]->(#'p:ben')", "forward")._jdf.queryExecution().executedPlan().toString()
