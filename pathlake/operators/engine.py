@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from pathlake.lang.ast import AnyType, Closure, Edge, IdIs, Path, Query
+from pathlake.lang.ast import AnyType, Closure, Edge, IdIs, Path, Pred, Query
 from pathlake.lang.parser import parse, parse_regular
 from pathlake.operators.reach import reach
 from pathlake.operators.walk import FEW, closure_steps, columns_in_order, join_paths, resident, select_start, step
@@ -19,6 +19,7 @@ from pathlake.plans.stats import GraphStats, Histogram, collect_stats, degrees_f
 from pathlake.sources.graph import PropertyGraph
 
 MANY_EDGES = 2_000_000
+MOST_BROADCAST = 10_000  # partial paths
 
 
 @dataclass
@@ -125,6 +126,9 @@ class Engine:
 
     def _execute(self, path: Path, plan: Plan, mode: str, edges: bool, strategy: str | None) -> DataFrame:
         if isinstance(plan, Join):
+            if isinstance(path.nodes[plan.at - 1], IdIs) and plan.left == Leaf(plan.at, plan.low) and plan.right == Leaf(plan.at, plan.high):
+                # both halves leave from one node: the second goes on from the rows of the first, which is their join
+                return self.leaf(path, plan.right, mode, edges, onwards=self.leaf(path, plan.left, mode, edges))
             left, right = (self._execute(path, p, mode, edges, strategy) for p in (plan.left, plan.right))
             return join_paths(left, right, f"n{plan.at}", strategy)
         return self.leaf(path, plan, mode, edges)
@@ -136,9 +140,17 @@ class Engine:
         names = {h[0] for h in self.graph.hops(edge.pred, edge.direction, types, set(self.graph.nodes))}
         return sum(n for (name, orient, _, _), (n, _) in self.stats.hops.items() if name in names and orient == "out") >= MANY_EDGES
 
-    def leaf(self, path: Path, plan: Leaf, mode: str = "paths", edges: bool = False, plain: bool = False) -> DataFrame:
+    def known_degree(self, pred: Pred, edge: Edge, target: Pred) -> float:
+        """Edges of a named node over a hop, if they have been counted; else -1."""
+        if self.stats is None or not isinstance(pred, IdIs):
+            return -1
+        hops = self.graph.hops(edge.pred, edge.direction, self.graph.node_types(pred), self.graph.node_types(target))
+        found = [self.stats.degrees.get((pred.id, h[0], h[1])) for h in hops]
+        return -1 if not found or None in found else sum(found)
+
+    def leaf(self, path: Path, plan: Leaf, mode: str = "paths", edges: bool = False, plain: bool = False, onwards: DataFrame | None = None) -> DataFrame:
         g, here = self.graph, plan.start
-        rows, types = select_start(g, path.nodes[here - 1], here), g.node_types(path.nodes[here - 1])
+        rows, types = onwards if onwards is not None else select_start(g, path.nodes[here - 1], here), g.node_types(path.nodes[here - 1])
         way = 1 if plan.start < plan.end else -1
         # a walk from an id stands at few ids for a while; where many edges lie ahead, the scan is asked for those ids
         frontier = [path.nodes[here - 1].id] if isinstance(path.nodes[here - 1], IdIs) else None
@@ -161,6 +173,8 @@ class Engine:
                     rows, frontier = resident(rows, f"n{here}")
                     narrow = frontier is not None
                 rows, types = step(g, rows, f"n{here}", types, edge, target, f"n{there}", f"e{max(here, there)}" if edges else None, frontier, Observation() if plain else None)
+                if narrow and here == plan.start and onwards is None and 0 <= self.known_degree(path.nodes[here - 1], edge, target) <= MOST_BROADCAST:
+                    rows = F.broadcast(rows)  # as many as the id has edges, counted before
                 frontier = [target.id] if isinstance(target, IdIs) and not plain else None
             here = there
         return rows
