@@ -278,3 +278,20 @@ def test_selectivities_compose_and_samples_are_near(graph):
     assert st.G(wide.nodes[0], wide.links[0], wide.nodes[1]) == pytest.approx(hop)
     part = collect_stats(graph, sample=0.5)
     assert part.hops["Contains", "out", "Order", "LineItem"][0] == pytest.approx(6000, rel=0.1)
+
+
+def same_rows(spark, duck, name, folder=SF):
+    wanted = duck.execute(queries.ORACLES[name])
+    columns = [d[0] for d in wanted.description]
+    got = [tuple(r) for r in queries.QUERIES[name](spark, folder).select(*columns).collect()]
+    expected = sorted(wanted.fetchall())
+    assert len(got) == len(expected)
+    for x, y in zip(sorted(got), expected, strict=True):
+        assert all(v == (pytest.approx(w) if isinstance(w, float) else w) for v, w in zip(x, y, strict=True))
+    return got
+
+
+def test_linear_arrays_come_from_the_tables(spark, duck):
+    rows = {r[0]: r[1:] for r in same_rows(spark, duck, "opt_linear_arrays")}
+    assert rows[2] == pytest.approx((190.5, 191.5, 1, 2))  # 1905 pairs of a supplier and a part, 10 suppliers
+    assert rows[3][1] == pytest.approx(191.5 + 190.5 * 30) and rows[1][3] == pytest.approx(2 + 9.525)  # 6000 lines, 200 parts
