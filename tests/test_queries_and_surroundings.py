@@ -295,3 +295,10 @@ def test_linear_arrays_come_from_the_tables(spark, duck):
     rows = {r[0]: r[1:] for r in same_rows(spark, duck, "opt_linear_arrays")}
     assert rows[2] == pytest.approx((190.5, 191.5, 1, 2))  # 1905 pairs of a supplier and a part, 10 suppliers
     assert rows[3][1] == pytest.approx(191.5 + 190.5 * 30) and rows[1][3] == pytest.approx(2 + 9.525)  # 6000 lines, 200 parts
+
+
+def test_worked_costs_come_from_the_tables(spark, duck):
+    cost = {r[:2]: r[2] for r in same_rows(spark, duck, "worked_costs")}
+    assert cost["two ids", "reverse"] == pytest.approx(11.525) and cost["two ids", "split 2"] == pytest.approx(191.5 + 2 + 190.5)
+    assert cost["one id", "reverse"] == pytest.approx(1201) and cost["four nodes", "forward"] == pytest.approx(91)  # 600 lines a supplier; 10 orders a customer, 4 lines each
+    assert cost["four nodes", "split 3"] == pytest.approx(51 + 601 + 40 * 600) and len(cost) == 10
