@@ -302,3 +302,21 @@ def test_worked_costs_come_from_the_tables(spark, duck):
     assert cost["two ids", "reverse"] == pytest.approx(11.525) and cost["two ids", "split 2"] == pytest.approx(191.5 + 2 + 190.5)
     assert cost["one id", "reverse"] == pytest.approx(1201) and cost["four nodes", "forward"] == pytest.approx(91)  # 600 lines a supplier; 10 orders a customer, 4 lines each
     assert cost["four nodes", "split 3"] == pytest.approx(51 + 601 + 40 * 600) and len(cost) == 10
+
+
+def few(spark, tmp_path, **tables):
+    """A folder of small tables of keys, and DuckDB over it."""
+    con = duckdb.connect()
+    for name, (key, keys) in tables.items():
+        spark.createDataFrame([(k,) for k in keys], f"{key} long").write.parquet(f"{tmp_path}/{name}.parquet")
+        con.execute(f"create view {name} as select * from '{tmp_path}/{name}.parquet/*.parquet'")
+    return str(tmp_path), con
+
+
+@pytest.mark.parametrize("keys", [[0], [4, 5, 9, None, 9], list(range(300, 100, -7)), []])
+def test_rmat_edges_are_drawn_from_the_orders(spark, tmp_path, keys):
+    folder, con = few(spark, tmp_path, orders=("o_orderkey", keys))
+    got = same_rows(spark, con, "rmat_edges", folder)
+    assert sorted(r[0] for r in got) == sorted(k for k in keys if k is not None)
+    same = {tuple(r) for r in generators.rmat(spark, generators.scale_for(max([k or 0 for k in keys], default=0))).collect()}
+    assert set(got) <= same  # the generated graph's own edges of these numbers
