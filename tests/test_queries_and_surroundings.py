@@ -320,3 +320,11 @@ def test_rmat_edges_are_drawn_from_the_orders(spark, tmp_path, keys):
     assert sorted(r[0] for r in got) == sorted(k for k in keys if k is not None)
     same = {tuple(r) for r in generators.rmat(spark, generators.scale_for(max([k or 0 for k in keys], default=0))).collect()}
     assert set(got) <= same  # the generated graph's own edges of these numbers
+
+
+@pytest.mark.parametrize("keys", [[0], [0, 1, 2, 5, 40, None], list(range(150)), []])
+def test_rmat_source_joins_customers(spark, tmp_path, keys):
+    folder, con = few(spark, tmp_path, customer=("c_custkey", keys))
+    got = same_rows(spark, con, "rmat_source", folder)
+    graph = generators.rmat(spark, generators.scale_for(max([k or 0 for k in keys], default=0), 1)).collect()
+    assert sorted(got) == sorted(tuple(r) for r in graph if r["src"] in keys and r["dst"] in keys)
