@@ -328,3 +328,11 @@ def test_rmat_source_joins_customers(spark, tmp_path, keys):
     got = same_rows(spark, con, "rmat_source", folder)
     graph = generators.rmat(spark, generators.scale_for(max([k or 0 for k in keys], default=0), 1)).collect()
     assert sorted(got) == sorted(tuple(r) for r in graph if r["src"] in keys and r["dst"] in keys)
+
+
+@pytest.mark.parametrize("keys", [[0], [4, 5, 9, None, 9], list(range(300, 100, -7)), []])
+def test_uniform_edges_are_drawn_from_the_orders(spark, tmp_path, keys):
+    folder, con = few(spark, tmp_path, orders=("o_orderkey", keys))
+    got = same_rows(spark, con, "uniform_edges", folder)
+    assert sorted(r[0] for r in got) == sorted(k for k in keys if k is not None)
+    assert set(got) <= {tuple(r) for r in generators.uniform_graph(spark, max([k or 0 for k in keys], default=0) // 5 + 1).collect()}
