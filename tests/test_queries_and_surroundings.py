@@ -336,3 +336,12 @@ def test_uniform_edges_are_drawn_from_the_orders(spark, tmp_path, keys):
     got = same_rows(spark, con, "uniform_edges", folder)
     assert sorted(r[0] for r in got) == sorted(k for k in keys if k is not None)
     assert set(got) <= {tuple(r) for r in generators.uniform_graph(spark, max([k or 0 for k in keys], default=0) // 5 + 1).collect()}
+
+
+@pytest.mark.parametrize("keys", [[0], [4, 5, 9, None, 9], list(range(999, -1, -1)), list(range(12)), []])
+def test_synthetic_types_are_dealt_to_the_orders(spark, tmp_path, keys):
+    folder, con = few(spark, tmp_path, orders=("o_orderkey", keys))
+    got = dict(same_rows(spark, con, "synthetic_types", folder))
+    assert sum(got.values()) == sum(k is not None for k in keys)
+    if len(keys) == 1000:  # rounded shares come to 1001, so the last type has one less than its share
+        assert got == {"LineItem": 368, "Order": 184, "Customer": 123, "Event": 92, "Part": 74, "Supplier": 61, "Nation": 53, "Region": 45}
